@@ -207,7 +207,7 @@ def _(s, d):
     for method, cut in (("min_max", borders.min_max(counts, 8)), ("v_opt", borders.v_optimal(counts, 8))):
         first = 0
         for i, last in enumerate(cut):
-            rows.append((method, i, first, last, sum(counts[first : last + 1])))
+            rows.append((method, i, first, int(last), sum(counts[first : last + 1])))
             first = last + 1
     return s.createDataFrame(rows, "method string, strip bigint, first_bucket bigint, last_bucket bigint, n_vertices bigint")
 
