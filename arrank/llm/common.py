@@ -116,7 +116,7 @@ class Packer:
                 continue
             step = np.diff(h[a:b], prepend=np.uint64(0))
             width = K.bytes_needed(int(step.max()))
-            out.append((j, raw, width, K.narrow(step, width), d[a:b].tobytes(), p[a:b].tobytes() if p is not None else b""))
+            out.append((j, raw, width, K.planes(step, width), d[a:b].tobytes(), p[a:b].tobytes() if p is not None else b""))
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), _PACKED.types)], schema=_PACKED) if out else pa.RecordBatch.from_pylist([], schema=_PACKED)
 
 
@@ -130,7 +130,7 @@ def unpack(batches) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     hs, ds, ps = [], [], []
     for batch in batches:
         for row in batch.to_pylist():
-            hs.append(np.cumsum(K.widen(row["hashes"], row["width"]), dtype=np.uint64))
+            hs.append(np.cumsum(K.from_planes(row["hashes"], row["width"]), dtype=np.uint64))
             ds.append(np.frombuffer(row["ids"], np.int64)[np.frombuffer(row["docs"], np.uint16)])
             ps.append(np.frombuffer(row["places"], np.uint32))
     if not hs:

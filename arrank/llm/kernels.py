@@ -98,6 +98,14 @@ def token_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndar
     return h
 
 
+def prefix_hashes(buf: np.ndarray, start: np.ndarray, end: np.ndarray, size: int) -> np.ndarray:
+    """Hash of the first ``size`` (at most 8) bytes of each token."""
+    padded = np.zeros(len(buf) + 8, np.uint8)
+    padded[: len(buf)] = buf
+    loads = np.ndarray((len(buf) + 1,), "<u8", padded, 0, (1,))
+    return mix((loads[start] & _TAIL[np.minimum(end - start, size)]) ^ U64(0x5851F42D4C957F2D))
+
+
 def hash_one(token: str) -> int:
     buf = np.frombuffer(token.encode(), np.uint8)
     return int(token_hashes(buf, np.array([0]), np.array([len(buf)]))[0])
@@ -185,6 +193,18 @@ def widen(raw: bytes, width: int) -> np.ndarray:
     return full.view("<u8").ravel()
 
 
+def planes(x: np.ndarray, width: int) -> bytes:
+    """As narrow, but all lowest bytes first, then all second: where high bytes are zero they compress to nothing."""
+    return np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T).tobytes()
+
+
+def from_planes(raw: bytes, width: int) -> np.ndarray:
+    part = np.frombuffer(raw, np.uint8).reshape(width, -1)
+    full = np.zeros((part.shape[1], 8), np.uint8)
+    full[:, :width] = part.T
+    return full.view("<u8").ravel()
+
+
 def bytes_needed(most: int) -> int:
     return max(1, (int(most).bit_length() + 7) // 8)
 
