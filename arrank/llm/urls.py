@@ -17,19 +17,23 @@ _GOOD_WORDS = "news library school science museum research garden recipes histor
 
 
 def seed_rows() -> list[tuple[str, int]]:
-    """A small labelled table (label 1: to be blocked) of made-up addresses under reserved domains."""
+    """A small labelled table (label 1: to be blocked) of made-up addresses under reserved domains.
+
+    Both classes have the same forms and differ in their words; neutral hosts of plain syllables are good.
+    """
     rows = []
-    for i, (bad, good) in enumerate(zip(_BAD_WORDS, _GOOD_WORDS)):
-        other_bad, other_good = _BAD_WORDS[(i + 7) % len(_BAD_WORDS)], _GOOD_WORDS[(i + 7) % len(_GOOD_WORDS)]
-        tld = ("com", "net", "org")[i % 3]
-        rows += [(u, 1) for u in (
-            f"http://{bad}-{other_bad}.example.{tld}/free-{bad}-bonus", f"https://best{bad}4u.example.{tld}/{other_bad}/win.php?id={i}", f"http://www.{bad}{i}.example.{tld}/",
-            f"https://cheap.example.{tld}/{bad}/{other_bad}.html", f"http://{i}{bad}.example.{tld}/go/{bad}",
-        )]
-        rows += [(u, 0) for u in (
-            f"https://www.{good}.example.{tld}/en/{1000 + i * 37}", f"http://blog.{other_good}.example.{tld}/2021/0{1 + i % 9}/{good}-notes.html", f"https://{good}{other_good}.example.{tld}/de/{i * 911}?page=2",
-            f"https://m.{good}.example.{tld}/fr/{i * 77}#top", f"http://{other_good}.example.{tld}/{good}/index.html",
-        )]
+    for words, label in ((_BAD_WORDS, 1), (_GOOD_WORDS, 0)):
+        for i, w in enumerate(words):
+            o, tld = words[(i + 7) % len(words)], ("com", "net", "org")[i % 3]
+            rows += [(u, label) for u in (
+                f"http://www.{w}{i}.example.{tld}/", f"https://{w}-{o}.example.{tld}/{o}/{i * 37}", f"https://m.{w}.example.{tld}/en/{i}.html",
+                f"http://blog.site{i}.example.{tld}/{w}/{o}.html", f"https://best{w}4u.example.{tld}/index.php?id={i}", f"http://{w}.example.{tld}/de/{o}#top",
+            )]
+    syllables = "ba co den fir gol hem il jan kor lum mon nar ost pel qui ras sol tem urn vel".split()
+    for i in range(120):
+        host = syllables[i % 20] + syllables[(i * 7 + 3) % 20] + syllables[(i // 20 * 11 + i) % 20]
+        prefix, lang, tld = ("", "www.", "blog.", "m.")[i % 4], ("en", "de", "fr", "es")[i // 4 % 4], ("com", "net", "org")[i % 3]
+        rows.append((f"https://{prefix}{host}.example.{tld}/{lang}/{i * 311}" + ("", ".html", "/", "?page=2")[i // 3 % 4], 0))
     return rows
 
 
