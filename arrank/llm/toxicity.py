@@ -22,16 +22,16 @@ CATEGORIES = ("insult", "severe", "toxic")
 
 @dataclass
 class Chain:
-    vocabulary: np.ndarray  # sorted token hashes
+    vocabulary: np.ndarray  # sorted hashes of words and of words' beginnings
     weights: list[np.ndarray]  # one model per category, in order
 
-    def features(self, tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """Presence of each word of the vocabulary, one row per document."""
-        x = np.zeros((len(first) - 1, len(self.vocabulary)), np.float32)
-        if len(tokens) and len(self.vocabulary):
-            at = np.minimum(np.searchsorted(self.vocabulary, tokens), len(self.vocabulary) - 1)
-            hit = np.flatnonzero(self.vocabulary[at] == tokens)
-            x[K.owner(first)[hit], at[hit]] = 1
+    def features(self, cue: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
+        """Presence of each cue of the vocabulary, one row per document."""
+        x = np.zeros((rows, len(self.vocabulary)), np.float32)
+        if len(cue) and len(self.vocabulary):
+            at = np.minimum(np.searchsorted(self.vocabulary, cue), len(self.vocabulary) - 1)
+            hit = np.flatnonzero(self.vocabulary[at] == cue)
+            x[row[hit], at[hit]] = 1
         return x
 
     def probabilities(self, x: np.ndarray) -> np.ndarray:
@@ -66,10 +66,23 @@ def fit_chain(x: np.ndarray, targets: np.ndarray, folds: np.ndarray, l2: float)
     return weights
 
 
+#: Bytes of a word's beginning that are a cue of their own: inflected and compounded words share it.
+BEGINNING = 6
+
+
+def cues(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hash and document row of each word and each word's beginning."""
+    start, end, first = K.spans(buf, offs)
+    row = K.owner(first)
+    return np.concatenate([K.token_hashes(buf, start, end), K.prefix_hashes(buf, start, end, BEGINNING)]), np.concatenate([row, row])
+
+
 def _token_sets(batches):
     for rows, buf, offs in K.text_chunks(batches):
-        tokens, first = K.tokenise(buf, offs)
-        sets = [np.unique(tokens[a:b]).tobytes() for a, b in zip(first[:-1], first[1:])]
+        cue, row = cues(buf, offs)
+        order = np.argsort(row, kind="stable")
+        cue, cuts = cue[order], np.searchsorted(row[order], np.arange(len(offs)))
+        sets = [np.unique(cue[a:b]).tobytes() for a, b in zip(cuts[:-1], cuts[1:])]
         yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(2), pa.array(sets, pa.binary())], names=["doc_id", "label", "words"])
 
 
@@ -82,8 +95,7 @@ def train_chain(docs: DataFrame, labels: DataFrame, max_per_class: int = 4000, n
     doc = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
     word = np.concatenate(sets) if sets else np.empty(0, np.uint64)
     chain = Chain(telling_words(doc, word, y, n_words), [])
-    first = np.searchsorted(doc, np.arange(len(sets) + 1))
-    x = chain.features(word, first)
+    x = chain.features(word, doc, len(sets))
     insult = np.zeros(len(sets))
     insult[doc[np.isin(word, np.array([K.hash_one(t) for t in INSULTS], np.uint64))]] = 1
     bad_words = np.flatnonzero((x[y > 0].mean(0) if y.any() else np.zeros(x.shape[1])) > 5 * (x[y == 0].mean(0) if (y == 0).any() else 1))
@@ -109,9 +121,9 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, chain:
     def judge(batches):
         model = shared.value
         for rows, buf, offs in K.text_chunks(batches):
-            tokens, first = K.tokenise(buf, offs)
-            p = model.probabilities(model.features(tokens, first))
-            verdict = (p[:, -1] >= threshold) & (np.diff(first) > 0)
+            cue, row = cues(buf, offs)
+            p = model.probabilities(model.features(cue, row, len(offs) - 1))
+            verdict = (p[:, -1] >= threshold) & (np.bincount(row, minlength=len(offs) - 1) > 0)
             yield pa.RecordBatch.from_arrays([rows.column(0), *(pa.array(p[:, j]) for j in range(p.shape[1])), pa.array(verdict)], names=["doc_id", *(f"p_{c}" for c in CATEGORIES), "toxic"])
 
     return texts(docs).mapInArrow(judge, "doc_id bigint, " + "".join(f"p_{c} double, " for c in CATEGORIES) + "toxic boolean")
