@@ -93,19 +93,18 @@ def timed(what) -> tuple[float, object]:
     return time.perf_counter() - t, out
 
 
-def timed_cycles(points: DataFrame, monitor, first: int, step: int, cycles: int) -> list[tuple[int, float, bool]]:
-    """Cycle, seconds and whether it rebuilt, of each update cycle with its queries."""
-    from arrank.streaming.windows import run_cycles
+def timed_cycles(monitor) -> DataFrame:
+    """cycle, rebuilt, update_s, query_s of a monitor's cycles so far."""
+    return monitor.spark.createDataFrame(monitor.log, "cycle bigint, rebuilt boolean, update_s double, query_s double")
 
-    out = []
-    original = monitor.on_batch
 
-    def on_batch(batch, number):
-        seconds, _ = timed(lambda: original(batch, number))
-        out.append((number, seconds, monitor.log[-1][1]))
-
-    monitor.on_batch = on_batch
-    run_cycles(points, monitor, first, step, cycles)
-    return out
+def rebuilds(monitor) -> DataFrame:
+    """rebuilds and the seconds they took, the first build not counted."""
+    again = F.col("rebuilt") & (F.col("cycle") > 0)
+    return timed_cycles(monitor).agg(F.count_if(again).alias("rebuilds"), F.coalesce(F.sum(F.when(again, F.col("update_s"))), F.lit(0.0)).alias("rebuild_s"))
 
 
+def plane_growth(now: Index, built: Index) -> DataFrame:
+    """vertices of a plane index now and after its last build, and their ratio."""
+    v = lambda i, c: maintain.strip_stats(i).select(F.col("vertices").alias(c))
+    return v(now, "vertices").crossJoin(v(built, "built")).withColumn("growth", F.col("vertices") / F.greatest("built", F.lit(1)))

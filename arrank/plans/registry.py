@@ -208,7 +208,7 @@ def _(s, d):
         first = 0
         for i, last in enumerate(cut):
             rows.append((method, i, first, int(last), sum(counts[first : last + 1])))
-            first = last + 1
+            first = int(last) + 1
     return s.createDataFrame(rows, "method string, strip bigint, first_bucket bigint, last_bucket bigint, n_vertices bigint")
 
 
@@ -349,14 +349,11 @@ def _(s, d):
 
 @query("time_window_events", oracles.pane_sql(3, 8, 20))
 def _(s, d):
-    from arrank.sources.tables import FIXTURES
-
     points, spec = fixture(s, d, "events")
     day = table(s, d, "events").select(F.col("event_id").alias("tuple_id"), F.expr("unix_date(cast(ts as date))").cast("bigint").alias("day"))
     lines = dual.to_lines(points, spec).join(day, "tuple_id")
     panes = windows.pane_survivors(lines, "day", spec, 20)
     ends = day.select(F.col("day").alias("cycle"), (F.col("day") - 2).alias("first"), F.col("day").alias("last")).distinct()
-    assert FIXTURES
     return windows.answer_panes(panes, spec, queries(s, spec, 8), ends)
 
 
@@ -454,3 +451,57 @@ QUERIES["workload_method_times"] = workloads.method_times
 QUERIES["workload_grid_sweep"] = workloads.grid_sweep
 QUERIES["workload_pairs"] = workloads.pairs_sweep
 QUERIES["workload_drift"] = workloads.drift
+QUERIES["workload_best_vmax"] = workloads.best_vmax
+QUERIES["workload_rate"] = workloads.rate_sweep
+QUERIES["workload_band_widths"] = workloads.band_widths
+QUERIES["workload_pairs_k20"] = lambda s, d: workloads.pairs_sweep(s, d, 20)
+
+
+@query("workload_scenarios", " UNION ALL ".join(
+    f"SELECT '{n}' AS data, CAST({i} AS BIGINT) AS query_id, * FROM ({oracles.one_topk_sql(n, *w, 10)})" for n in ("events", "lineitem") for i, w in enumerate(((1, 0), (0, 1), (2, 3)))))
+def _(s, d):
+    return workloads.scenarios(s, d)
+
+
+@query("cube_orders", "SELECT o_orderstatus, o_orderpriority, count(*) AS n, max(o_totalprice) AS best FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
+def _(s, d):
+    return table(s, d, "orders").cube("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n"), F.max("o_totalprice").alias("best"))
+
+
+def _best_ids(s, d, w):
+    points, spec = fixture(s, d, "events")
+    return topk.scan(points, spec.raw_weights(w), 200).select("tuple_id")
+
+
+_BEST = [f"SELECT tuple_id FROM ({oracles.one_topk_sql('events', *w, 200)})" for w in ((1, 3), (3, 1))]
+
+
+@query("best_of_both_events", f"{_BEST[0]} INTERSECT {_BEST[1]}")
+def _(s, d):
+    return _best_ids(s, d, (1, 3)).intersect(_best_ids(s, d, (3, 1)))
+
+
+@query("best_of_one_events", f"{_BEST[0]} EXCEPT {_BEST[1]}")
+def _(s, d):
+    return _best_ids(s, d, (1, 3)).exceptAll(_best_ids(s, d, (3, 1)))
+
+
+@query("crossing_quantiles_supplier")
+def _(s, d):
+    points, spec = fixture(s, d, "supplier")
+    return arrangement.crossings(dual.to_lines(points, spec)).agg(*(F.percentile_approx("x_cross", F.lit(p), F.lit(10_000)).alias(f"q{int(p * 100)}") for p in (0.25, 0.5, 0.75)), F.approx_count_distinct("x_cross").alias("distinct_abscissas"))
+
+
+@query("plane_growth_events")
+def _(s, d):
+    points, spec = fixture(s, d, "events")
+    early = index.build(points.where("tuple_id < 2000"), spec, kind="plane")
+    return measures.plane_growth(index.build(points, spec, kind="plane"), early)
+
+
+@query("cycle_times_events")
+def _(s, d):
+    points, spec = fixture(s, d, "events")
+    monitor = windows.Monitor(s, spec, queries(s, spec, 8), windows.CountWindow(2000))
+    windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200, 2)
+    return measures.timed_cycles(monitor).crossJoin(measures.rebuilds(monitor))

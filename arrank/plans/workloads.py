@@ -11,8 +11,9 @@ from arrank.operators import grid, skyband, topk
 from arrank.operators.borders import recommended_vmax
 from arrank.operators.highdim import pair_index, threshold_topk
 from arrank.operators.index import build
+from arrank.operators import band
 from arrank.operators.maintain import Policy, strip_stats
-from arrank.plans.measures import index_bytes, index_profile
+from arrank.plans.measures import index_bytes, index_profile, timed_cycles
 from arrank.sources.tables import fixture, queries
 from arrank.streaming.windows import CountWindow, Monitor, run_cycles
 
@@ -106,3 +107,54 @@ def drift(spark: SparkSession, sf_dir: str, n: int = 2000, step: int = 200, cycl
     monitor.on_batch = noted
     run_cycles(points, monitor, first, step, cycles)
     return spark.createDataFrame(rows, "cycle bigint, rebuilt boolean, strips bigint, mean double, cv double")
+
+
+def best_vmax(spark: SparkSession, sf_dir: str, sizes=(1500, None), v_max=(100, 500, 1000), m: int = 100) -> DataFrame:
+    """Seconds to build and to answer m queries by buffer size, index kind and v_max, beside the recommended value."""
+    rows, (every, spec) = [], fixture(spark, sf_dir, "uniform")
+    asked = queries(spark, spec, m)
+    for n in sizes:
+        points = (every if n is None else every.orderBy("tuple_id").limit(n)).cache()
+        count = points.count()
+        for kind in ("plane", "strip"):
+            for v in v_max:
+                t = time.perf_counter()
+                built = build(points, spec, 20, v, kind)
+                u = time.perf_counter()
+                built.lookup(asked).agg(F.count("*")).collect()
+                rows.append((count, kind, v, recommended_vmax(count, kind), u - t, time.perf_counter() - u))
+        points.unpersist()
+    return spark.createDataFrame(rows, "n bigint, kind string, v_max bigint, recommended bigint, build_s double, query_s double")
+
+
+def rate_sweep(spark: SparkSession, sf_dir: str, n: int = 2000, rates=(0.01, 0.1), cycles: int = 2, m: int = 32) -> DataFrame:
+    """Mean seconds of update and queries of a cycle by the share of the window that is replaced."""
+    points, spec = fixture(spark, sf_dir, "events")
+    first, out = points.agg(F.min("tuple_id")).first()[0], None
+    for r in rates:
+        monitor = Monitor(spark, spec, queries(spark, spec, m), CountWindow(n))
+        run_cycles(points, monitor, first, max(1, round(n * r)), cycles + 1)
+        part = timed_cycles(monitor).where("cycle > 0").agg(F.avg("update_s").alias("update_s"), F.avg("query_s").alias("query_s")).select(F.lit(r).alias("rate"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def scenarios(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
+    """By one attribute, by the other, then by a mix: sensor readings and shipments, one index each."""
+    out = None
+    for name in ("events", "lineitem"):
+        points, spec = fixture(spark, sf_dir, name)
+        asked = [(i, *spec.raw_weights(w), k) for i, w in enumerate(((1, 0), (0, 1), (2, 3)))]
+        part = build(points, spec, k).lookup(spark.createDataFrame(asked, "query_id bigint, w1 bigint, w2 bigint, k int")).select(F.lit(name).alias("data"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def band_widths(spark: SparkSession, sf_dir: str, name: str = "part", k: int = 10) -> DataFrame:
+    """Tuples in the union and the intersection by the band's width, as a multiple of the middle ratio."""
+    points, spec = fixture(spark, sf_dir, name)
+    x = spec.attributes[0].range / spec.attributes[1].range
+    rows = [(10 * i + j, x / w, x * w, k, mode) for i, w in enumerate((1.0, 1.1, 1.5, 2.0, 4.0)) for j, mode in enumerate(("union", "intersection"))]
+    bands = spark.createDataFrame(rows, "band_id bigint, x1 double, x2 double, k int, mode string")
+    got = band.query(build(points, spec), bands).groupBy("band_id").agg(F.count("*").alias("tuples"))
+    return bands.join(got, "band_id", "left").select("x1", "x2", "mode", F.coalesce("tuples", F.lit(0)).alias("tuples"))

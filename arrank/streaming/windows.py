@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 from dataclasses import dataclass, field
 
@@ -9,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from arrank.functions.dual import to_lines, to_points
+from arrank.functions.dual import to_lines
 from arrank.functions.spec import RankSpec
 from arrank.operators import kernel as G
 from arrank.operators import maintain
@@ -63,11 +64,9 @@ def answer_panes(panes: DataFrame, spec: RankSpec, queries: DataFrame, windows:
     from pyspark.sql import Window
 
     hit = panes.join(F.broadcast(windows), F.col("pane").between(F.col("first"), F.col("last")))
-    points = to_points(hit, spec).columns
     one, two = spec.attributes
     scored = hit.crossJoin(F.broadcast(queries)).select("cycle", "query_id", "k", "tuple_id", ((F.lit(one.hi) - F.col("b")) * F.col("w1") + (F.lit(two.hi) - F.col("a")) * F.col("w2")).alias("score"))
     order = Window.partitionBy("cycle", "query_id").orderBy(F.desc("score"), "tuple_id")
-    assert points
     return scored.withColumn("rank", F.row_number().over(order).cast("bigint")).where(F.col("rank") <= F.col("k")).select("cycle", "query_id", "rank", "tuple_id", "score")
 
 
@@ -75,6 +74,8 @@ def answer_panes(panes: DataFrame, spec: RankSpec, queries: DataFrame, windows:
 class Monitor:
     """An index kept over a count window while batches arrive, with its results and the record of each cycle.
 
+    log: cycle, whether it rebuilt, seconds of the update and of the queries.
+
     Panes are Parquet folders, one a batch, in the shared folder; a batch that is replayed is recognised by its
     number and changes nothing.
     """
@@ -104,6 +105,7 @@ class Monitor:
         """For foreachBatch: takes a batch in, evicts, updates or rebuilds, and answers the queries of the cycle."""
         if number <= self.done:
             return
+        began = time.perf_counter()
         old_newest = self.newest
         batch.select("tuple_id", "x1", "x2").write.mode("overwrite").parquet(f"{self.folder}/panes/batch={number}")
         fresh = self.spark.read.parquet(f"{self.folder}/panes/batch={number}")
@@ -125,9 +127,10 @@ class Monitor:
                 self.index, self.members, rebuilt = maintain.rebuild(self.index, points, self.v_max), None, True
                 self.rebuilds += 1
         self.index.points = points
+        updated = time.perf_counter()
         self.index.lookup(self.queries).withColumn("cycle", F.lit(number).cast("bigint")).write.mode("overwrite").parquet(f"{self.folder}/results/batch={number}")
         self.done = number
-        self.log.append((number, rebuilt))
+        self.log.append((number, rebuilt, updated - began, time.perf_counter() - updated))
 
     def results(self) -> DataFrame:
         return self.spark.read.parquet(f"{self.folder}/results").select("cycle", "query_id", "rank", "tuple_id", "score")
