@@ -9,6 +9,7 @@ shifted by the terms' offsets, from rare to frequent.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -21,8 +22,8 @@ from arrank.llm.common import stored, texts
 from arrank.llm.repeats import groups
 
 PHRASE, SLOP, BLOCK = 10, 2, 1 << 20
-#: A test set is broadcast up to this many tokens and taken in slices beyond.
-TEST_SLICE = 4_000_000
+#: A test set is collected and broadcast up to this many characters, and taken in slices of about that beyond.
+TEST_SLICE = 16 << 20
 
 INDEX = "terms binary, counts binary, positions binary, ids binary, firsts binary"
 
@@ -66,19 +67,20 @@ class Phrases:
     term: np.ndarray  # phrases x PHRASE, -1 beyond a short item's end
 
 
-def phrases(benchmark: DataFrame, length: int) -> list[Phrases]:
+def phrases(benchmark: DataFrame, length: int) -> Iterator[Phrases]:
     """Every ``length``-token window of every item; an item with fewer tokens is one phrase, an empty one none."""
     rows = benchmark.where(F.col("item_id").isNotNull()).select(F.col("item_id").cast("bigint").alias("item_id"), F.lower(F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("text")).distinct()
-    out, held, n = [], [], 0
+    size = rows.agg(F.sum(F.length("text"))).first()[0] or 0
+    n = max(1, -(-size // TEST_SLICE))
+    for i in range(n):
+        found = _phrases_of(rows.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == i).toArrow(), length)
+        if found:
+            yield found
 
-    def flush():
-        items, terms = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
-        known, number = np.unique(terms, return_inverse=True)
-        return Phrases(known[known != 0] if len(known) else known, items, np.where(terms == 0, -1, number.reshape(terms.shape) - int(len(known) and known[0] == 0)))
 
-    # Arrow batches come one by one; a slice of the test set is held at a time.
-    got = rows.toArrow()
-    for part, buf, offs in K.text_chunks(got.to_batches()):
+def _phrases_of(items: pa.Table, length: int) -> Phrases | None:
+    held = []
+    for part, buf, offs in K.text_chunks(items.to_batches()):
         tokens, first = K.tokenise(buf, offs)
         tokens = np.maximum(tokens, np.uint64(1))
         size, ids = np.diff(first), K.longs(part.column(0))
@@ -89,14 +91,12 @@ def phrases(benchmark: DataFrame, length: int) -> list[Phrases]:
         inside = at < first[row + 1][:, None]
         w = np.where(inside, np.append(tokens, np.uint64(0))[np.where(inside, at, len(tokens))], np.uint64(0))
         distinct = np.unique(np.column_stack([ids[row].view(np.uint64), w]), axis=0) if len(w) else np.empty((0, length + 1), np.uint64)
-        held.append((distinct[:, 0].view(np.int64), np.ascontiguousarray(distinct[:, 1:])))
-        n += distinct.size
-        if n >= TEST_SLICE:
-            out.append(flush())
-            held, n = [], 0
-    if held:
-        out.append(flush())
-    return out
+        held.append((np.ascontiguousarray(distinct[:, 0]).view(np.int64), np.ascontiguousarray(distinct[:, 1:])))
+    if not held:
+        return None
+    ids, terms = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
+    known, number = np.unique(terms, return_inverse=True)
+    return Phrases(known[known != 0], ids, np.where(terms == 0, -1, number.reshape(terms.shape) - int(len(known) > 0 and known[0] == 0)))
 
 
 def _load(row: dict) -> tuple:
