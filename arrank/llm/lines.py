@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from arrank.llm.common import cut, texts
 
 #: Frequent lines are broadcast as 8-byte hashes up to this size; beyond it they are joined.
-BROADCAST_BYTES = 32 << 20
+BROADCAST_BYTES = 16 << 20
 
 
 def _normal(line: Column) -> Column:
@@ -35,7 +35,7 @@ def line_frequency(docs: DataFrame, max_docs: int = 20, min_left: float = 0.5, h
     each = lines.select("doc_id", F.explode(F.array_distinct("keys")).alias("key")).where("key is not null")
     frequent = cut(each.groupBy("key").agg(F.count_distinct("doc_id").alias("n")).where(F.col("n") > max_docs).select("key"))
     if frequent.count() * 8 <= broadcast_bytes:
-        known = np.sort(np.array([r[0] for r in frequent.collect()], np.int64))
+        known = np.sort(frequent.toArrow()["key"].to_numpy())
         shared = docs.sparkSession.sparkContext.broadcast(known)
 
         def flag(keys: pa.Array) -> pa.Array:
