@@ -10,11 +10,11 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 150, balance: bool = True) -> np.ndarray:
-    """Weights, the last one the intercept, by accelerated gradient steps. With one class alone only the intercept is set."""
+    """Weights, the last one the intercept, by accelerated gradient steps. With one class alone only the intercept is set; with no rows, to no."""
     n, d = x.shape
     if n == 0 or y.min() == y.max():
         w = np.zeros(d + 1, np.float32)
-        w[-1] = 0 if n == 0 else (4 if y[0] else -4)
+        w[-1] = 4 if n and y[0] else -4
         return w
     x = np.ascontiguousarray(x, np.float32)
     weight = np.where(y > 0, 0.5 / y.mean(), 0.5 / (1 - y.mean())) if balance else np.ones(n)
