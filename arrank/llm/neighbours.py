@@ -119,7 +119,7 @@ def fit_space(docs: DataFrame, labels: DataFrame, label: str = "quality", max_pe
     row, bucket, count = np.repeat(np.arange(m), [len(x) for x in b]), np.concatenate(b), np.concatenate(c)
     x = np.zeros((m, TERMS), np.float32)
     x[row, bucket] = np.log1p(count) * idf[bucket]
-    x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-9)
+    x /= np.maximum(np.sqrt(np.einsum("ij,ij->i", x, x)), 1e-9)[:, None]
     d = max(1, min(dimensions, m, TERMS))
     # Randomised range finder with two power iterations.
     q = np.random.default_rng(7).standard_normal((TERMS, d + 8), np.float32)
@@ -127,7 +127,10 @@ def fit_space(docs: DataFrame, labels: DataFrame, label: str = "quality", max_pe
         q, _ = np.linalg.qr(x.T @ (x @ q))
     _, _, v = np.linalg.svd(x @ q, full_matrices=False)
     space = Space(idf, np.ascontiguousarray((q @ v.T)[:, :d], np.float32), np.zeros((0, d), np.float32), y, neighbours)
-    space.vectors = space.embed(row, bucket, count, m)
+    # Some documents at a time: an embedding holds a row of the projection for each of their terms.
+    first = np.searchsorted(row, np.arange(0, m + 256, 256))
+    blocks = [space.embed(row[a:b] - 256 * i, bucket[a:b], count[a:b], min(256, m - 256 * i)) for i, (a, b) in enumerate(zip(first[:-1], first[1:])) if 256 * i < m]
+    space.vectors = np.concatenate(blocks)
     return space
 
 
