@@ -178,7 +178,8 @@ def anchors(tokens: np.ndarray, first: np.ndarray, short: int, length: int) -> t
     chosen = np.zeros(len(base), bool)
     chosen[(least[room(first, len(tokens))[:n] >= length] & U64((1 << 28) - 1)).astype(np.int64)] = True
     at = np.flatnonzero(chosen)
-    return at, base[at]
+    # Hashes that were chosen for being low are hashed again, to be spread evenly over partitions.
+    return at, mix(base[at])
 
 
 def narrow(x: np.ndarray, width: int) -> bytes:

@@ -109,56 +109,73 @@ class RunIndex:
         return out[0], out[1]
 
 
-def _segments(doc, start, size, cuts, tokens):
-    """Contexts of one document that overlap become one segment. Returns document, start and size of each, and its tokens one after the other."""
-    order = np.lexsort((start, doc))
-    doc, start, size, at = doc[order], start[order], size[order], cuts[order]
-    d, s, e = K.union(doc, start, start + size)
-    # Each segment takes every token from the context that first reaches it.
-    group = _group_of(doc, start, d, s)
-    end = start + size
-    step = int(end.max()) + 1 if len(end) else 1
-    reach = np.maximum.accumulate(end + group * step) - group * step
-    far = np.r_[0, reach[:-1]]
-    fresh = np.r_[True, group[1:] != group[:-1]] if len(group) else np.empty(0, bool)
-    far[fresh] = start[fresh]
-    take = np.maximum(end - np.maximum(far, start), 0)
-    source = np.repeat(at + (size - take), take) + K.ranges(take)
-    return d, s, e - s, tokens[source]
-
-
-def _group_of(doc, start, d, s):
-    key = np.searchsorted(np.unique(d), doc)
-    dk = np.searchsorted(np.unique(d), d)
-    step = int(start.max()) + 1 if len(start) else 1
-    return np.searchsorted(dk * step + s, key * step + start, "right") - 1
-
-
-def match_segments(doc: np.ndarray, start: np.ndarray, size: np.ndarray, tokens: np.ndarray, length: int):
-    """Intervals (doc, from, to) of tokens within a ``length``-token window that also stands elsewhere, and those of windows that are not the first."""
-    empty = (np.empty(0, np.int64),) * 3
+def _window_ids(tokens: np.ndarray, size: np.ndarray, short: int) -> tuple[np.ndarray, np.ndarray]:
+    """32-bit id of the ``short`` tokens from each position, and whether they lie in one context."""
+    cuts = np.r_[0, np.cumsum(size)]
+    w = (K.windows(K.mix(tokens.astype(np.uint64) + np.uint64(1)), short) >> np.uint64(32)).astype(np.uint32)
+    return w, K.room(cuts, len(tokens))[: len(w)] >= short
+
+
+def trimmed(contexts: list[tuple], length: int, short: int):
+    """The parts of contexts (documents, starts, sizes, tokens) in which a window of ``length`` can repeat: those all of whose short windows do.
+
+    Returns document, start, size and body of each part, and the different bodies. Contexts are gone through twice, a few
+    at a time, and a body is held once however many documents have it: what a passage in a hundred thousand documents
+    brings along at its sides is never held all at once.
+    """
+    seen = [w[ok] for _, _, size, tokens in contexts for w, ok in [_window_ids(tokens, size, short)]]
+    every = np.concatenate(seen) if seen else np.empty(0, np.uint32)
+    del seen
+    every.sort()
+    often = np.unique(every[1:][every[1:] == every[:-1]])
+    del every
+    parts, bodies, number = [], [], {}
+    for doc, start, size, tokens in contexts:
+        w, ok = _window_ids(tokens, size, short)
+        if not len(w) or not len(often):
+            continue
+        ok &= often[np.minimum(np.searchsorted(often, w), len(often) - 1)] == w
+        edge = np.diff(np.r_[0, ok.astype(np.int8), 0])
+        lo, hi = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+        long = hi - lo >= length - short + 1
+        lo, n = lo[long], (hi - lo)[long] + short - 1
+        if not len(lo):
+            continue
+        cuts = np.r_[0, np.cumsum(size)]
+        own = np.searchsorted(cuts, lo, "right") - 1
+        at = np.repeat(lo, n) + K.ranges(n)
+        up, _ = K._power_table(int(n.max()))
+        digest = np.add.reduceat(K.mix(tokens[at].astype(np.uint64) + np.uint64(1)) * up[K.ranges(n)], np.cumsum(n) - n) + n.astype(np.uint64)
+        known, first, back = np.unique(digest, return_index=True, return_inverse=True)
+        ids = np.empty(len(known), np.int64)
+        for k, (d, f) in enumerate(zip(known.tolist(), first)):
+            if d not in number:
+                number[d] = len(bodies)
+                bodies.append(tokens[lo[f] : lo[f] + n[f]].copy())
+            ids[k] = number[d]
+        parts.append((doc[own], start[own] + lo - cuts[own], n, ids[back]))
+    return [np.concatenate(c) for c in zip(*parts)] if parts else [np.empty(0, np.int64)] * 4, bodies
+
+
+def match_segments(contexts: list[tuple], length: int, short: int):
+    """Intervals (doc, from, to) of tokens within a ``length``-token window that also stands elsewhere, and those of windows that are not the first.
+
+    Contexts of one document must not overlap, but for repeated rows, whose contexts are the same.
+    """
+    (doc, start, size, member_of), bodies = trimmed(contexts, length, short)
     if not len(doc):
-        return empty, empty
-    cuts = np.cumsum(size) - size
-    # Same document and start twice: a row that repeats.
-    _, once = np.unique(np.column_stack([doc, start, size]), axis=0, return_index=True)
-    doc, start, size, tokens = _segments(doc[once], start[once], size[once], cuts[once], tokens)
-    cuts = np.cumsum(size) - size
-    # Equal segments are indexed once.
-    up, _ = K._power_table(int(size.max()))
-    place = K.ranges(size)
-    digest = np.add.reduceat(K.mix(tokens.astype(np.uint64) + np.uint64(1)) * up[place], cuts)
-    order = np.lexsort((start, doc, digest, size))
-    lead = np.r_[True, (digest[order][1:] != digest[order][:-1]) | (size[order][1:] != size[order][:-1])]
-    unique = order[lead]  # the first member, by document and start
-    member_of = np.empty(len(doc), np.int64)
-    member_of[order] = np.cumsum(lead) - 1
+        return ((np.empty(0, np.int64),) * 3,) * 2
+    # Same document, start and body twice: a row that repeats. In order of document and start.
+    _, once = np.unique(np.column_stack([doc, start, member_of]), axis=0, return_index=True)
+    doc, start, size, member_of = doc[once], start[once], size[once], member_of[once]
+    # Each body is indexed once; its first member leads.
+    _, unique = np.unique(member_of, return_index=True)
     times = np.bincount(member_of)
-    u_size, u_cut = size[unique], cuts[unique]
-    body = tokens[np.repeat(u_cut, u_size) + K.ranges(u_size)]
-    _, dense = np.unique(body, return_inverse=True)
+    u_size = size[unique]
+    _, dense = np.unique(np.concatenate(bodies), return_inverse=True)
+    del bodies
     # Each segment ends in a sign of its own, so that no match goes beyond it.
-    text = np.empty(len(body) + len(unique), np.int64)
+    text = np.empty(len(dense) + len(unique), np.int64)
     base = np.cumsum(u_size + 1) - (u_size + 1)
     where = np.repeat(base, u_size) + K.ranges(u_size)
     text[where] = dense
@@ -205,7 +222,8 @@ _CONTEXT = pa.schema([("part", pa.int32()), ("ids", pa.binary()), ("starts", pa.
 
 def long_matches(docs: DataFrame, length: int = LENGTH, short: int = SHORT) -> DataFrame:
     """doc_id, spans (tokens in a window of ``length`` that repeats) and extra (those of windows that are not the first), a row per document that has any."""
-    parts = partitions(docs.sparkSession)
+    # A task holds several arrays of its part's tokens: small parts keep it small.
+    parts = 4 * partitions(docs.sparkSession)
 
     def contexts(batches):
         for rows, buf, offs in K.text_chunks(batches):
@@ -215,25 +233,24 @@ def long_matches(docs: DataFrame, length: int = LENGTH, short: int = SHORT) -> D
                 continue
             ids = K.longs(rows.column(0))
             row = np.searchsorted(first, at, "right") - 1
-            part = part_of(K.windows(tokens, short)[at], parts)
+            part = part_of(K.mix(K.windows(tokens, short)[at]), parts)
             a, b = np.maximum(at - (length - short), first[row]), np.minimum(at + length, first[row + 1])
-            order = np.argsort(part, kind="stable")
-            row, a, b, part = row[order], a[order], b[order], part[order]
+            # What one part gets of a document goes as one context where it overlaps: a text that repeats
+            # one word chooses every position, and would send each token once for every window it is in.
+            key, a, b = K.union(part.astype(np.int64) * len(ids) + row, a, b)
+            part, row = key // len(ids), key % len(ids)
             small = (tokens >> np.uint64(32)).astype(np.uint32)
             out = []
             for i, j in zip(g := groups(part), np.r_[g[1:], len(part)]):
                 n = b[i:j] - a[i:j]
                 source = np.repeat(a[i:j], n) + K.ranges(n)
-                out.append((int(part[i]), ids[row[i:j]].tobytes(), (a[i:j] - first[row[i:j]]).astype(np.uint32).tobytes(), n.astype(np.uint16).tobytes(), small[source].tobytes()))
+                out.append((int(part[i]), ids[row[i:j]].tobytes(), (a[i:j] - first[row[i:j]]).astype(np.uint32).tobytes(), n.astype(np.uint32).tobytes(), small[source].tobytes()))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), _CONTEXT.types)], schema=_CONTEXT)
 
     def match(batches):
-        cols = {c: [] for c in _CONTEXT.names}
-        for b in batches:
-            for c in _CONTEXT.names[1:]:
-                cols[c] += b.column(_CONTEXT.get_field_index(c)).to_pylist()
-        join = lambda c, t: np.frombuffer(b"".join(cols[c]), t).astype(np.int64)
-        every, later = match_segments(join("ids", np.int64), join("starts", np.uint32), join("sizes", np.uint16), join("tokens", np.uint32), length)
+        raw = [[b.column(i).to_pylist() for i in range(1, 5)] for b in batches]
+        contexts = [tuple(np.frombuffer(x, t) for x, t in zip(row, (np.int64, np.uint32, np.uint32, np.uint32))) for cols in raw for row in zip(*cols)]
+        every, later = match_segments([(d, s.astype(np.int64), n.astype(np.int64), t) for d, s, n, t in contexts], length, short)
         ids = np.unique(every[0])
         if len(ids):
             edge = np.r_[ids, ids[-1] + 1]

@@ -360,3 +360,10 @@ def test_empty_documents_table(spark, corpus):
     assert jaccard.one_of_each(none).count() == 0 and run_index.drop_matches(none).count() == 0
     assert decontaminate.matches(none, spark.createDataFrame([(1, "a b c")], "item_id bigint, text string")).count() == 0
     assert repeats.find_anchors(none, 3, 7).count() == 0
+
+
+def test_a_text_of_one_word_is_sent_once(spark):
+    rows = [(i, f"head{i} " + f"word{i % 2} " * 700 + f"tail{i}", "s") for i in range(6)] + [(9, "solo " * 49, "s")]
+    want = brute_repeats(rows, 50)
+    assert covered(run_index.run_index_dedup(make(spark, rows)).collect()) == want
+    assert covered(doubling.substring_dedup(make(spark, rows)).collect()) == want
