@@ -43,9 +43,13 @@ class Chain:
 
 def telling_words(doc: np.ndarray, word: np.ndarray, y: np.ndarray, most: int) -> np.ndarray:
     """Hashes of the words whose presence tells the classes apart best, by log odds times the root of their count."""
-    words, index = np.unique(word, return_inverse=True)
-    bad = np.bincount(index, y[doc], minlength=len(words))
-    good = np.bincount(index, 1 - y[doc], minlength=len(words))
+    # A class at a time, and no inverse: the driver holds one sorted copy of half the words.
+    toxic = y[doc] > 0
+    each = [np.unique(word[toxic], return_counts=True), np.unique(word[~toxic], return_counts=True)]
+    words = np.union1d(each[0][0], each[1][0])
+    bad, good = np.zeros(len(words)), np.zeros(len(words))
+    for total, (own, count) in zip((bad, good), each):
+        total[np.searchsorted(words, own)] = count
     odds = np.log((bad + 0.5) / (y.sum() + 1)) - np.log((good + 0.5) / ((1 - y).sum() + 1))
     score = np.abs(odds) * np.sqrt(bad + good)
     best = np.lexsort((words, -score))[:most]
@@ -86,14 +90,16 @@ def _token_sets(batches):
         yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(2), pa.array(sets, pa.binary())], names=["doc_id", "label", "words"])
 
 
-def train_chain(docs: DataFrame, labels: DataFrame, max_per_class: int = 4000, n_words: int = 1024, folds: int = 4, l2: float = 1e-3) -> Chain:
+def train_chain(docs: DataFrame, labels: DataFrame, max_per_class: int = 4000, n_words: int = 1024, folds: int = 4, l2: float = 1e-4) -> Chain:
     """Fitted on at most ``max_per_class`` labelled documents of each class."""
     sample = labelled_sample(docs, labels, "toxic", max_per_class, True).select("doc_id", "text", "label")
     got = sample.mapInArrow(_token_sets, "doc_id bigint, label int, words binary").toArrow().sort_by("doc_id")
     sets = [np.frombuffer(w, np.uint64) for w in got["words"].to_pylist()]
     y = got["label"].to_numpy().astype(np.float64)
-    doc = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    doc = np.repeat(np.arange(len(sets), dtype=np.int32), [len(s) for s in sets])
     word = np.concatenate(sets) if sets else np.empty(0, np.uint64)
+    ids = got["doc_id"].to_numpy().astype(np.uint64)
+    del got
     chain = Chain(telling_words(doc, word, y, n_words), [])
     x = chain.features(word, doc, len(sets))
     insult = np.zeros(len(sets))
@@ -101,7 +107,7 @@ def train_chain(docs: DataFrame, labels: DataFrame, max_per_class: int = 4000, n
     bad_words = np.flatnonzero((x[y > 0].mean(0) if y.any() else np.zeros(x.shape[1])) > 5 * (x[y == 0].mean(0) if (y == 0).any() else 1))
     severe = x[:, bad_words].sum(1) >= 3
     targets = np.column_stack([y * insult, y * severe, y])
-    ids = got["doc_id"].to_numpy().astype(np.uint64)
+    del word, doc
     chain.weights = fit_chain(x, targets, (K.mix(ids) % np.uint64(folds)).astype(int), l2)
     return chain
 
