@@ -89,8 +89,8 @@ def pairs_sweep(spark: SparkSession, sf_dir: str, k: int = 5) -> DataFrame:
     return out
 
 
-def drift(spark: SparkSession, sf_dir: str, n: int = 2000, step: int = 200, cycles: int = 6, v_max: int = 100, sub: int = 1) -> DataFrame:
-    """The drifting stream: cycle, whether it rebuilt, strips, mean and cv. ``sub``: of every so many tuples one, so that any window sees the whole stream."""
+def drift(spark: SparkSession, sf_dir: str, n: int = 2000, step: int = 200, cycles: int | None = None, v_max: int = 100, sub: int = 1) -> DataFrame:
+    """The drifting stream to its end (or for so many cycles): cycle, whether it rebuilt, strips, mean and cv. ``sub``: of every so many tuples one, so that any window sees the whole stream."""
     points, spec = fixture(spark, sf_dir, "events_drift")
     if sub > 1:
         points = points.where(F.pmod("tuple_id", F.lit(sub)) == 0).withColumn("tuple_id", F.expr(f"tuple_id DIV {sub}"))
@@ -101,6 +101,8 @@ def drift(spark: SparkSession, sf_dir: str, n: int = 2000, step: int = 200, cycl
 
     def noted(batch, number):
         inner(batch, number)
+        if not monitor.log or monitor.log[-1][0] != number:
+            return  # no tuple came
         s = strip_stats(monitor.index).first()
         rows.append((number, monitor.log[-1][1], s.strips, float(s["mean"]), float(s.cv)))
 

@@ -96,10 +96,15 @@ class Monitor:
         self.folder = f"{shared_folder(self.spark)}/window-{uuid.uuid4().hex}"
         self.members = None
         self.newest = None
+        self.tops = {}
+
+    def panes(self, beyond: int) -> DataFrame:
+        """The panes that hold tuples newer than ``beyond``: however long the stream, a cycle reads no others."""
+        own = [f"{self.folder}/panes/batch={n}" for n, top in self.tops.items() if top > beyond]
+        return self.spark.read.schema("tuple_id bigint, x1 bigint, x2 bigint, batch bigint").option("basePath", f"{self.folder}/panes").parquet(*own)
 
     def buffer(self) -> DataFrame:
-        points = self.spark.read.schema("tuple_id bigint, x1 bigint, x2 bigint, batch bigint").parquet(f"{self.folder}/panes")
-        return self.window.alive(points, "tuple_id", self.newest).drop("batch")
+        return self.window.alive(self.panes(self.newest - self.window.n), "tuple_id", self.newest).drop("batch")
 
     def on_batch(self, batch: DataFrame, number: int) -> None:
         """For foreachBatch: takes a batch in, evicts, updates or rebuilds, and answers the queries of the cycle."""
@@ -113,14 +118,13 @@ class Monitor:
         if top is None:
             self.done = number
             return
-        self.newest = max(top, old_newest or top)
+        self.newest, self.tops[number] = max(top, old_newest or top), top
         points = self.buffer()
         rebuilt = self.index is None
         if rebuilt:
             self.index = build(points, self.spec, self.cap, self.v_max)
         else:
-            every = self.spark.read.schema("tuple_id bigint, x1 bigint, x2 bigint, batch bigint").parquet(f"{self.folder}/panes")
-            gone = every.where((F.col("tuple_id") <= self.newest - self.window.n) & (F.col("tuple_id") > old_newest - self.window.n))
+            gone = self.panes(old_newest - self.window.n).where((F.col("tuple_id") <= self.newest - self.window.n) & (F.col("tuple_id") > old_newest - self.window.n))
             self.index, _, self.members = maintain.update(self.index, points, self.members, gone, to_lines(fresh, self.spec))
             stats = maintain.strip_stats(self.index).first().asDict()
             if self.policy.should_rebuild("strip", stats):
@@ -136,10 +140,16 @@ class Monitor:
         return self.spark.read.parquet(f"{self.folder}/results").select("cycle", "query_id", "rank", "tuple_id", "score")
 
 
-def run_cycles(points: DataFrame, monitor: Monitor, first: int, step: int, cycles: int) -> DataFrame:
-    """Update cycles over a finished stream: the window fills, then ``step`` tuples come and as many go before the queries of each cycle."""
+def cycles_to_end(points: DataFrame, arrival: str, window: int, step: int) -> int:
+    """Cycles until the newest tuple is in a window: one that fills it, then one for every ``step`` numbers, the last of which may be fewer."""
+    first, last = points.agg(F.min(arrival), F.max(arrival)).first()
+    return 0 if first is None else 1 + max(0, -((first + window - 1 - last) // step))
+
+
+def run_cycles(points: DataFrame, monitor: Monitor, first: int, step: int, cycles: int | None = None) -> DataFrame:
+    """Update cycles over a finished stream: the window fills, then ``step`` tuples come and as many go before the queries of each cycle. Without ``cycles`` to the stream's end."""
     start = first + monitor.window.n
-    for c in range(cycles):
+    for c in range(cycles_to_end(points, "tuple_id", monitor.window.n, step) if cycles is None else cycles):
         lo = first - 1 if c == 0 else start + (c - 1) * step - 1
         monitor.on_batch(points.where((F.col("tuple_id") > lo) & (F.col("tuple_id") <= start + c * step - 1)), c)
     return monitor.results()

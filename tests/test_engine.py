@@ -10,10 +10,10 @@ from arrank.functions.spec import Attribute, DomainViolation, RankSpec, ScoreOve
 from arrank.functions.sqlfns import register, register_lookup
 from arrank.operators import band, borders, grid, index, maintain, pruning, skyband, topk
 from arrank.operators.highdim import pair_index, plan_pairs, threshold_topk
-from arrank.plans import measures
+from arrank.plans import measures, workloads
 from arrank.sources import store
 from arrank.sources.tables import fixture, lineitem_keyed, plain, queries, read_queries, reduced, table
-from arrank.streaming.windows import CountWindow, Monitor, best_per_pane, run_cycles, stream_cycles
+from arrank.streaming.windows import CountWindow, Monitor, best_per_pane, cycles_to_end, run_cycles, stream_cycles
 
 SCHEMA = "tuple_id bigint, x1 bigint, x2 bigint"
 
@@ -159,6 +159,19 @@ def test_cycles_follow_the_buffer_and_replay_changes_nothing(spark, small):
         assert sorted(r[1:] for r in before if r[0] == c) == rows_of(topk.scan_many(buffer, asked))
 
 
+def test_drift_runs_to_the_end_of_the_stream(spark, small):
+    assert [r.cycle for r in workloads.drift(spark, small, n=300, step=290).orderBy("cycle").collect()] == [0, 1, 2, 3]  # 1,000 events
+    points, spec = fixture(spark, small, "events_drift")
+    monitor = Monitor(spark, spec, queries(spark, spec, 2, 5), CountWindow(300), cap=5)
+    got = run_cycles(points, monitor, 0, 290)
+    assert monitor.newest == points.agg(F.max("tuple_id")).first()[0] == 999
+    for c, end in enumerate((300, 590, 880, 1000)):
+        assert sorted(tuple(r)[1:] for r in got.where(F.col("cycle") == c).collect()) == rows_of(topk.scan_many(points.where((F.col("tuple_id") >= end - 300) & (F.col("tuple_id") < end)), queries(spark, spec, 2, 5)))
+    for n, want in ((1000, 1), (999, 2), (800, 2), (799, 3), (5000, 1)):
+        assert cycles_to_end(points, "tuple_id", n, 200) == want
+    assert cycles_to_end(points.limit(0), "tuple_id", 10, 5) == 0
+
+
 def test_streaming_source_and_panes(spark, small, tmp_path):
     points, spec = fixture(spark, small, "events")
     for n in range(3):
