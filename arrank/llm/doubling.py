@@ -9,47 +9,44 @@ from pyspark.sql import functions as F
 
 from arrank.llm import kernels as K
 from arrank.llm.common import PACKED, Packer, by_part, cut, partitions, unpack
-from arrank.llm.repeats import binaries, cut_spans, gather_spans, groups, places_of, repeated_entries, with_anchors
+from arrank.llm.repeats import binaries, cut_spans, gather_spans, places_of, repeated_entries, with_anchors
 
 BASE = 25
-_LADDER = pa.schema([("part", pa.int32()), ("ids", pa.binary()), ("width", pa.int32()), ("hashes", pa.binary()), ("docs", pa.binary()), ("places", pa.binary())])
-
-
-def _ladders(ids: np.ndarray, tokens: np.ndarray, first: np.ndarray, at: np.ndarray, base: int, parts: int):
-    """Rows of width 0: a document's starts and, for each, the hashes at 4, 8, 16.. times base as far as its text goes (0 where it ends)."""
-    row = np.searchsorted(first, at, "right") - 1
-    left = first[row + 1] - at
-    levels, length = [], 4 * base
-    while len(at) and length <= left.max():
-        h, w = np.zeros(len(at), np.uint64), K.windows(tokens, length)
-        ok = left >= length
-        h[ok] = w[at[ok]] | np.uint64(1)
-        levels.append(h)
-        length *= 2
-    if not levels:
-        return
-    h = np.column_stack(levels)
-    cuts = np.r_[groups(row), len(row)]
-    for a, b in zip(cuts[:-1], cuts[1:]):
-        depth = int((h[a:b] != 0).any(0).sum())
-        if depth:
-            doc = ids[row[a] : row[a] + 1]
-            yield int(K.mix(doc.astype(np.uint64))[0] % np.uint64(parts)), doc.tobytes(), 0, h[a:b, :depth].tobytes(), b"", (at[a:b] - first[row[a]]).astype(np.uint32).tobytes()
+#: A packed row of the windows 2^n times as long as the shortest has LEVEL * n added to its width.
+LEVEL = 16
+
+
+def _longer(tokens: np.ndarray, first: np.ndarray, at: np.ndarray, length: int):
+    """For 2, 4, 8.. times ``length``: number of the level, positions and hashes of the windows in which every window of ``length`` tokens begins in ``at``."""
+    missing = np.ones(len(tokens), np.int64)
+    missing[at] = 0
+    missing = np.cumsum(np.r_[0, missing])
+    room, level, longer = K.room(first, len(tokens)), 0, length
+    while len(at):
+        level, longer = level + 1, 2 * longer
+        at = at[room[at] >= longer]
+        at = at[missing[at + (longer - length + 1)] == missing[at]]
+        if len(at):
+            yield level, at, K.windows(tokens, longer)[at]
+
+
+def _marked(batch: pa.RecordBatch, level: int) -> pa.RecordBatch:
+    return batch.set_column(2, batch.schema.field(2), pa.array(np.array(batch.column(2), np.int32) + np.int32(LEVEL * level))) if batch.num_rows else batch
 
 
 def repeated_windows(docs: DataFrame, base: int = BASE) -> tuple[DataFrame, DataFrame]:
     """Spans of the windows of twice ``base`` tokens that repeat (a row per document), and the longer levels (doc_id, start, level).
 
     Level 1: short windows of ``base`` tokens, of which those that repeat are candidates. Level 2: the
-    windows of twice the length that hold a candidate. From level 4 on each level's candidates are the
-    windows that repeated at half the length; they only tell how long a passage is, so they begin at the
-    candidates of level 1 alone. It goes on until none repeats.
+    windows of twice the length that hold a candidate. From level 4 on a level's candidates are all windows
+    both halves of which, and all windows of half the length between, are candidates. All candidates are
+    compared; of the windows of a level that repeat and touch in one task, the first stands for all. It goes
+    on as far as the texts do.
     """
-    spark = docs.sparkSession
-    parts, length = partitions(spark), 2 * base
+    parts, length = partitions(docs.sparkSession), 2 * base
 
     def widen(batches):
-        packer = Packer(parts)
+        packers = [Packer(parts)]
         for rows, buf, offs in K.text_chunks(batches):
             tokens, first = K.tokenise(buf, offs)
             found = np.unique(places_of(rows, first))
@@ -61,62 +58,54 @@ def repeated_windows(docs: DataFrame, base: int = BASE) -> tuple[DataFrame, Data
             np.add.at(change, found + 1, -1)
             at = np.flatnonzero((np.cumsum(change)[:-1] > 0) & (K.room(first, len(tokens)) >= length))
             row = np.searchsorted(first, at, "right") - 1
-            yield from packer.add(ids, row, K.windows(tokens, length)[at] if len(at) else np.empty(0, np.uint64), at - first[row])
-            ladder = list(_ladders(ids, tokens, first, found, base, parts))
-            if ladder:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*ladder), _LADDER.types)], schema=_LADDER)
-        yield packer.flush()
+            yield from packers[0].add(ids, row, K.windows(tokens, length)[at] if len(at) else np.empty(0, np.uint64), at - first[row])
+            for level, at, h in _longer(tokens, first, at, length):
+                if level == len(packers):
+                    packers.append(Packer(parts, size=1 << max(16, 20 - level)))
+                row = np.searchsorted(first, at, "right") - 1
+                own, row = np.unique(row, return_inverse=True)
+                for batch in packers[level].add(ids[own], row, h, at - first[own[row]]):
+                    yield _marked(batch, level)
+        for level, packer in enumerate(packers):
+            yield _marked(packer.flush(), level)
 
     def count(batches):
-        packed, kept = [], []
+        packed = {}
         for b in batches:
-            ladder = np.array(b.column(2)) == 0
-            packed.append(b.filter(pa.array(~ladder)))
-            kept.append(b.filter(pa.array(ladder)))
-        doc, place, later = repeated_entries(*unpack(packed))
-        start = place.astype(np.int64)
-        d, s, e = K.union(doc, start, start + length)
-        xd, xs, xe = K.union(doc[later], start[later], start[later] + length)
-        ids = np.unique(d)
-        own, extra = np.searchsorted(d, np.r_[ids, ids[-1:] + 1]), np.searchsorted(xd, np.r_[ids, ids[-1:] + 1])
-        u = lambda x: x.astype(np.uint32)
-        if len(ids):
-            none = pa.nulls(len(ids), pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(ids), binaries(u(s), own), binaries(u(e), own), binaries(u(xs), extra), binaries(u(xe), extra), none], names=names)
-        for b in kept:
-            if b.num_rows:
-                none = pa.nulls(b.num_rows, pa.binary())
-                doc = np.concatenate([np.frombuffer(x, np.int64) for x in b.column(1).to_pylist()])
-                yield pa.RecordBatch.from_arrays([pa.array(doc), b.column(5), none, none, none, b.column(3)], names=names)
-
-    names = ["doc_id", "starts", "ends", "extra_starts", "extra_ends", "ladder"]
-    raw = cut(by_part(with_anchors(docs, base, length).mapInArrow(widen, PACKED), parts).mapInArrow(count, ", ".join(f"{n} {'bigint' if n == 'doc_id' else 'binary'}" for n in names)))
-    spans = gather_spans(raw.where("ladder IS NULL").drop("ladder"))
+            width = np.array(b.column(2), np.int32)
+            for level in np.unique(width // LEVEL).tolist():
+                own = b.filter(pa.array(width // LEVEL == level))
+                packed.setdefault(level, []).append(_marked(own, -level))
+        for level in sorted(packed):
+            doc, place, later = repeated_entries(*unpack(packed.pop(level)))
+            start, size = place.astype(np.int64), length << level
+            d, s, e = K.union(doc, start, start + size)
+            ids = np.unique(d)
+            if not len(ids):
+                continue
+            own = np.searchsorted(d, np.r_[ids, ids[-1:] + 1])
+            u = lambda x: x.astype(np.uint32)
+            if level:
+                none = pa.nulls(len(ids), pa.binary())
+                columns = [binaries(u(s), own), none, none, none]
+            else:
+                xd, xs, xe = K.union(doc[later], start[later], start[later] + size)
+                extra = np.searchsorted(xd, np.r_[ids, ids[-1:] + 1])
+                columns = [binaries(u(s), own), binaries(u(e), own), binaries(u(xs), extra), binaries(u(xe), extra)]
+            yield pa.RecordBatch.from_arrays([pa.array(ids), *columns, pa.array(np.full(len(ids), size, np.int64))], names=names)
+
+    names = ["doc_id", "starts", "ends", "extra_starts", "extra_ends", "level"]
+    raw = cut(by_part(with_anchors(docs, base, length).mapInArrow(widen, PACKED), parts).mapInArrow(count, ", ".join(f"{n} {'bigint' if n in ('doc_id', 'level') else 'binary'}" for n in names)))
+    spans = gather_spans(raw.where(F.col("level") == length).drop("level"))
 
     def steps(batches):
         for b in batches:
-            for doc, starts, ladder in zip(*(b.column(i).to_pylist() for i in range(3))):
-                at = np.frombuffer(starts, np.uint32).astype(np.int64)
-                h = np.frombuffer(ladder, np.int64).reshape(len(at), -1)
-                depth = (h != 0).sum(1)
-                at, h, depth = at[depth > 0], h[depth > 0], depth[depth > 0]
-                lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(depth)].astype(np.int32)), pa.array(h[h != 0]))
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), doc, np.int64)), pa.array(at), lists], names=["doc_id", "start", "hashes"])
-
-    alive = raw.where("ladder IS NOT NULL").select("doc_id", "starts", "ladder").mapInArrow(steps, "doc_id bigint, start bigint, hashes array<bigint>")
-    levels, level = [], length
-    while True:
-        level *= 2
-        k = len(levels)
-        ready = alive.where(F.size("hashes") > k).withColumn("key", F.element_at("hashes", k + 1))
-        twice = ready.groupBy("key").agg(*(f("doc_id").alias(f"d{i}") for i, f in enumerate((F.min, F.max))), *(f("start").alias(f"s{i}") for i, f in enumerate((F.min, F.max))))
-        alive = cut(ready.join(twice.where("d0 <> d1 OR s0 <> s1").select("key"), "key", "left_semi").drop("key"))
-        if alive.isEmpty():
-            break
-        levels.append(alive.select("doc_id", "start", F.lit(level).cast("bigint").alias("level")))
-    longer = levels[0] if levels else spark.createDataFrame([], "doc_id bigint, start bigint, level bigint")
-    for x in levels[1:]:
-        longer = longer.unionByName(x)
+            starts = b.column(1).to_pylist()
+            counts = [len(x) // 4 for x in starts]
+            doc, level = (np.repeat(K.longs(b.column(i)), counts) for i in (0, 2))
+            yield pa.RecordBatch.from_arrays([pa.array(doc), pa.array(np.frombuffer(b"".join(starts), np.uint32).astype(np.int64)), pa.array(level)], names=["doc_id", "start", "level"])
+
+    longer = raw.where(F.col("level") > length).select("doc_id", "starts", "level").mapInArrow(steps, "doc_id bigint, start bigint, level bigint")
     return spans, longer
 
 

@@ -97,6 +97,41 @@ def test_repeats_at_small_lengths(spark):
     assert covered(run_index.run_index_dedup(docs, length=8, short=3).collect()) == want
 
 
+def brute_longest(rows, length, passages):
+    """Of each (doc_id, from, to), the greatest of length, twice it, 4 times.. at which a window inside stands at two places."""
+    texts = {i: tokens(t) for i, t, _ in rows if i is not None and t}
+    out = dict.fromkeys(passages, length)
+    while True:
+        at = {}
+        for i, w in texts.items():
+            for k in range(len(w) - length + 1):
+                at.setdefault(tuple(w[k : k + length]), []).append((i, k))
+        again = [x for places in at.values() if len(places) > 1 for x in places]
+        if not again:
+            return out
+        for i, k in again:
+            for d, a, b in passages:
+                if d == i and a <= k < b:
+                    out[d, a, b] = max(out[d, a, b], length)
+        length *= 2
+
+
+def test_longest_is_that_of_all_windows(spark):
+    rng = random.Random(3)
+    fresh = lambda n: " ".join(f"v{rng.randrange(10**6)}" for _ in range(n))
+    rows, want = [], {}
+    for n in (*range(98, 131, 2), *range(198, 231, 4), 400, 405):
+        passage = fresh(n)
+        for _ in range(2):
+            want[len(rows)] = max(x for x in (50, 100, 200, 400) if x <= n)
+            rows.append((len(rows), f"{fresh(rng.randrange(60))} {passage} {fresh(rng.randrange(60))}", "s"))
+    got = doubling.substring_dedup(make(spark, rows)).collect()
+    assert {r.doc_id: r.longest for r in got} == want
+    rows += [(1000 + i, words(rng, 300, 3), "s") for i in range(8)]
+    got = {(r.doc_id, r["from"], r.to): r.longest for r in doubling.substring_dedup(make(spark, rows), base=4).collect()}
+    assert got == brute_longest(rows, 8, list(got))
+
+
 def test_cutting_repeats_keeps_the_first_and_other_columns(spark, corpus):
     docs = noisy(spark, corpus)
     got = {(r.doc_id, r.lang): r for r in run_index.drop_matches(docs).collect()}
