@@ -58,25 +58,29 @@ def halfspace(points: DataFrame, spec: RankSpec, x: float, y: float, g: int = 32
     return grid.join(F.broadcast(good), ["c1", "c2"], "left_semi").where(low("x1", "x2")).drop("c1", "c2")
 
 
-def monitor(points: DataFrame, queries: DataFrame, arrival: str, window: int, step: int, cycles: int, policy: str = "skyband") -> DataFrame:
+def monitor(points: DataFrame, queries: DataFrame, arrival: str, window: int, step: int, cycles: int | None, policy: str = "skyband") -> DataFrame:
     """Persistent queries over a count window: query_id, cycle, rank, tuple_id, score, recomputed.
 
     Cycle c sees the tuples of arrival number in (start + c * step, start + c * step + window], start being one less than
-    the lowest. 'recompute': each query keeps its k best and computes them anew when one expires. 'skyband': it keeps
+    the lowest. Without ``cycles`` they go on to the newest tuple, where the last window ends. 'recompute': each query keeps its k best and computes them anew when one expires. 'skyband': it keeps
     all tuples that fewer than k later and better ones dominate, so that expiry needs no new computation.
     Each query is one group; the state never leaves it.
     """
-    first = points.agg(F.min(arrival)).first()[0] or 0
+    first, newest = (x or 0 for x in points.agg(F.min(arrival), F.max(arrival)).first())
+    last = None
+    if cycles is None:
+        cycles, last = 1 + max(0, -((first + window - 1 - newest) // step)), newest + 1
     scored = points.crossJoin(F.broadcast(queries)).select("query_id", "k", F.col(arrival).alias("at"), "tuple_id", score(query_weights(queries), ["x1", "x2"]).alias("score")).where(F.col("at") < first + window + step * cycles)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("at")
         k = int(pdf["k"].iloc[0])
         rows = list(zip(pdf["at"], -pdf["score"], pdf["tuple_id"]))
-        out, held, i, redone = [], [], 0, 0
+        out, held, i, j, redone = [], [], 0, 0, 0
         for c in range(cycles):
-            lo, hi = first + c * step, first + c * step + window
-            fresh = []
+            hi = first + c * step + window
+            hi = hi if last is None else min(hi, last)
+            lo, fresh = hi - window, []
             while i < len(rows) and rows[i][0] < hi:
                 fresh.append(rows[i])
                 i += 1
@@ -84,7 +88,9 @@ def monitor(points: DataFrame, queries: DataFrame, arrival: str, window: int, st
             fresh = [r for r in fresh if r[0] >= lo]
             if policy == "recompute":
                 if len(alive) < len(held) or c == 0:
-                    alive, fresh = [], [r for r in rows[:i] if r[0] >= lo]
+                    while j < i and rows[j][0] < lo:
+                        j += 1
+                    alive, fresh = [], rows[j:i]
                     redone += c > 0
                 held = heapq.nsmallest(k, alive + fresh, key=lambda r: (r[1], r[2]))
             else:

@@ -105,6 +105,17 @@ def window_sql(name: str, n: int, step: int, cycles: int, m: int, k: int) -> str
     WHERE rank <= {k}"""
 
 
+def stream_sql(name: str, n: int, step: int, m: int, k: int) -> str:
+    """As window_sql, but to the end of the stream, where the last window ends."""
+    return f"""{with_points(name)}, {queries_sql(2, m)}, f AS (SELECT min(tuple_id) AS f, max(tuple_id) AS l FROM p),
+    c AS (SELECT unnest(range(1 + greatest(0, (l - f + {step} - {n}) // {step}))) AS cycle FROM f),
+    w AS (SELECT cycle, least(f + cycle * {step} + {n}, l + 1) AS hi FROM c, f)
+    SELECT cycle, query_id, rank, tuple_id, score FROM (
+        SELECT cycle, query_id, tuple_id, w1 * x1 + w2 * x2 AS score, row_number() OVER (PARTITION BY cycle, query_id ORDER BY w1 * x1 + w2 * x2 DESC, tuple_id) AS rank
+        FROM p, w, q WHERE tuple_id >= hi - {n} AND tuple_id < hi)
+    WHERE rank <= {k}"""
+
+
 def pane_sql(days: int, m: int, k: int) -> str:
     return f"""WITH p0 AS (SELECT event_id AS tuple_id, {_CENTS.format('value')} AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2, {_DAY.format('ts')} AS day FROM events),
     p AS (SELECT * FROM p0), {queries_sql(2, m)}, c AS (SELECT DISTINCT day AS cycle FROM p0)

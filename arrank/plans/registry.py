@@ -322,6 +322,14 @@ for _policy in ("recompute", "skyband"):
         return grid.monitor(points, queries(s, spec, 8, 10), "tuple_id", 2000, 20, 50, policy).drop("recomputed")
 
 
+for _policy in ("recompute", "skyband"):
+
+    @query(f"grid_monitor_{_policy}_stream_events", oracles.stream_sql("events", 2000, 20, 8, 10))
+    def _(s, d, policy=_policy):
+        points, spec = fixture(s, d, "events")
+        return grid.monitor(points, queries(s, spec, 8, 10), "tuple_id", 2000, 20, None, policy).drop("recomputed")
+
+
 @query("kskyband_part", oracles.skyband_sql("part", 20))
 def _(s, d):
     return skyband.compute(fixture(s, d, "part")[0], 20)
@@ -347,6 +355,13 @@ def _(s, d):
     return windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200, 4)
 
 
+@query("count_window_stream_events", oracles.stream_sql("events", 2000, 200, 8, 20))
+def _(s, d):
+    points, spec = fixture(s, d, "events")
+    monitor = windows.Monitor(s, spec, queries(s, spec, 8), windows.CountWindow(2000))
+    return windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200)
+
+
 @query("time_window_events", oracles.pane_sql(3, 8, 20))
 def _(s, d):
     points, spec = fixture(s, d, "events")
@@ -367,11 +382,7 @@ def _(s, d):
 
 @query("survivor_changes_events")
 def _(s, d):
-    points, spec = fixture(s, d, "events")
-    first = points.agg(F.min("tuple_id")).first()[0]
-    early = points.where(F.col("tuple_id") < first + 2000)
-    built = index.build(early, spec)
-    return maintain.update(built, points.where((F.col("tuple_id") >= first + 200) & (F.col("tuple_id") < first + 2200)))[1]
+    return workloads.survivor_changes(s, d)
 
 
 # --- operators around the methods ------------------------------------------------------------
@@ -503,5 +514,5 @@ def _(s, d):
 def _(s, d):
     points, spec = fixture(s, d, "events")
     monitor = windows.Monitor(s, spec, queries(s, spec, 8), windows.CountWindow(2000))
-    windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200, 2)
+    windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200)
     return measures.timed_cycles(monitor).crossJoin(measures.rebuilds(monitor))

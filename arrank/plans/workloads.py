@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,10 +13,11 @@ from arrank.operators.borders import recommended_vmax
 from arrank.operators.highdim import pair_index, threshold_topk
 from arrank.operators.index import build
 from arrank.operators import band
-from arrank.operators.maintain import Policy, strip_stats
+from arrank.operators.maintain import Policy, strip_stats, update
 from arrank.plans.measures import index_bytes, index_profile, timed_cycles
 from arrank.sources.tables import fixture, queries
-from arrank.streaming.windows import CountWindow, Monitor, run_cycles
+from arrank.sources.store import shared_folder
+from arrank.streaming.windows import CountWindow, Monitor, cycles_to_end, run_cycles
 
 SHAPES = ("uniform", "correlated", "anticorrelated")
 
@@ -111,6 +113,25 @@ def drift(spark: SparkSession, sf_dir: str, n: int = 2000, step: int = 200, cycl
     return spark.createDataFrame(rows, "cycle bigint, rebuilt boolean, strips bigint, mean double, cv double")
 
 
+def survivor_changes(spark: SparkSession, sf_dir: str, n: int = 2000, step: int = 200) -> DataFrame:
+    """cycle, strip_id, tuple_id, op: the survivors that come and go in each cycle of a count window, to the end of the stream."""
+    points, spec = fixture(spark, sf_dir, "events")
+    first, last = points.agg(F.min("tuple_id"), F.max("tuple_id")).first()
+    schema, folder = "strip_id bigint, tuple_id bigint, op string, cycle bigint", f"{shared_folder(spark)}/changes-{uuid.uuid4().hex}"
+    window, built = CountWindow(n), None
+    cycles = cycles_to_end(points, "tuple_id", n, step)
+    for c in range(cycles):
+        buffer = window.alive(points, "tuple_id", min(first + c * step + n - 1, last))
+        if built is None:
+            built = build(buffer, spec)
+        else:
+            built, change, _ = update(built, buffer)
+            change.write.parquet(f"{folder}/cycle={c}")
+    if cycles < 2:
+        return spark.createDataFrame([], schema).select("cycle", "strip_id", "tuple_id", "op")
+    return spark.read.schema(schema).parquet(folder).select("cycle", "strip_id", "tuple_id", "op")
+
+
 def best_vmax(spark: SparkSession, sf_dir: str, sizes=(1500, None), v_max=(100, 500, 1000), m: int = 100) -> DataFrame:
     """Seconds to build and to answer m queries by buffer size, index kind and v_max, beside the recommended value."""
     rows, (every, spec) = [], fixture(spark, sf_dir, "uniform")
@@ -129,13 +150,13 @@ def best_vmax(spark: SparkSession, sf_dir: str, sizes=(1500, None), v_max=(100,
     return spark.createDataFrame(rows, "n bigint, kind string, v_max bigint, recommended bigint, build_s double, query_s double")
 
 
-def rate_sweep(spark: SparkSession, sf_dir: str, n: int = 2000, rates=(0.01, 0.1), cycles: int = 2, m: int = 32) -> DataFrame:
-    """Mean seconds of update and queries of a cycle by the share of the window that is replaced."""
+def rate_sweep(spark: SparkSession, sf_dir: str, n: int = 2000, rates=(0.01, 0.1), cycles: int | None = None, m: int = 32) -> DataFrame:
+    """Mean seconds of update and queries of a cycle by the share of the window that is replaced, to the stream's end or for so many cycles after the first."""
     points, spec = fixture(spark, sf_dir, "events")
     first, out = points.agg(F.min("tuple_id")).first()[0], None
     for r in rates:
         monitor = Monitor(spark, spec, queries(spark, spec, m), CountWindow(n))
-        run_cycles(points, monitor, first, max(1, round(n * r)), cycles + 1)
+        run_cycles(points, monitor, first, max(1, round(n * r)), None if cycles is None else cycles + 1)
         part = timed_cycles(monitor).where("cycle > 0").agg(F.avg("update_s").alias("update_s"), F.avg("query_s").alias("query_s")).select(F.lit(r).alias("rate"), "*")
         out = part if out is None else out.unionByName(part)
     return out

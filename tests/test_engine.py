@@ -10,7 +10,7 @@ from arrank.functions.spec import Attribute, DomainViolation, RankSpec, ScoreOve
 from arrank.functions.sqlfns import register, register_lookup
 from arrank.operators import band, borders, grid, index, maintain, pruning, skyband, topk
 from arrank.operators.highdim import pair_index, plan_pairs, threshold_topk
-from arrank.plans import measures, workloads
+from arrank.plans import measures, registry, workloads
 from arrank.sources import store
 from arrank.sources.tables import fixture, lineitem_keyed, plain, queries, read_queries, reduced, table
 from arrank.streaming.windows import CountWindow, Monitor, best_per_pane, cycles_to_end, run_cycles, stream_cycles
@@ -172,6 +172,34 @@ def test_drift_runs_to_the_end_of_the_stream(spark, small):
     assert cycles_to_end(points.limit(0), "tuple_id", 10, 5) == 0
 
 
+@pytest.mark.parametrize("policy", ["recompute", "skyband"])
+def test_grid_monitor_runs_to_the_end_of_the_stream(spark, small, policy):
+    points, spec = fixture(spark, small, "events")
+    asked = queries(spark, spec, 2, 5)
+    got = grid.monitor(points, asked, "tuple_id", 300, 290, None, policy).collect()
+    assert {r.cycle for r in got} == {0, 1, 2, 3}
+    for c, end in enumerate((300, 590, 880, 1000)):
+        own = sorted((r.query_id, r["rank"], r.tuple_id, r.score) for r in got if r.cycle == c)
+        assert own == rows_of(topk.scan_many(points.where((F.col("tuple_id") >= end - 300) & (F.col("tuple_id") < end)), asked))
+
+
+def test_registered_windows_run_to_the_end_of_the_stream(spark, small, monkeypatch):
+    seen = {}
+
+    def noted(self, batch, number):
+        seen[number] = batch
+        self.log.append((number, False, 0.0, 0.0))
+
+    monkeypatch.setattr(Monitor, "on_batch", noted)
+    monkeypatch.setattr(Monitor, "results", lambda self: None)
+    for name, cycles in (("cycle_times_events", 41), ("workload_rate", 41)):  # 10,000 events; the last rate is 200 tuples a cycle
+        seen.clear()
+        registry.QUERIES[name](spark, small.replace("sf0.001", "sf0.01"))
+        assert seen[max(seen)].agg(F.max("tuple_id")).first()[0] == 9999 and len(seen) >= cycles
+    got = workloads.survivor_changes(spark, small, 600, 390).collect()
+    assert {r.cycle for r in got} <= {1, 2} and any(r.cycle == 2 for r in got)
+
+
 def test_streaming_source_and_panes(spark, small, tmp_path):
     points, spec = fixture(spark, small, "events")
     for n in range(3):
