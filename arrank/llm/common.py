@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -32,29 +33,56 @@ def partitions(spark: SparkSession) -> int:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's shared folder, spark.checkpoint.dir; only where that is unset (tests) one of our own."""
+    """The cluster's shared folder, spark.checkpoint.dir.
+
+    Only where that is unset and everything runs in one machine (tests) one of our own; on a cluster executors
+    could not see it, so there it is an error.
+    """
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if not folder:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
-        folder = current.get() if current.isDefined() else tempfile.mkdtemp(prefix="arrank-")
-    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        if current.isDefined():
+            return current.get()
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors see")
+        folder = tempfile.mkdtemp(prefix="arrank-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Computed once and written to the shared folder; later reads survive the loss of executors."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
+#: Folders of the scratch() blocks that are open, innermost last.
+_open: list[list[str]] = []
+
+
+@contextmanager
+def scratch(spark: SparkSession):
+    """What operators store within the block goes when it ends; a result must be written somewhere else before."""
+    _open.append([])
+    try:
+        yield
+    finally:
+        drop_tables(spark, _open.pop())
 
 
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """Written as a Parquet table in the shared folder and read again."""
+def drop_tables(spark: SparkSession, paths: list[str]) -> None:
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    for p in paths:
+        path = jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(conf).delete(path, True)
+
+
+def stored(df: DataFrame, name: str = "cut") -> DataFrame:
+    """Computed once, written as a Parquet table in the shared folder and read from there; later reads survive the loss of executors."""
     path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    if _open:
+        _open[-1].append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+cut = stored
+
+
 def without(docs: DataFrame, rejected: DataFrame) -> DataFrame:
     """docs but for those whose doc_id is in ``rejected``; every column stays, and so do rows without doc_id."""
     gone = rejected.select(F.col("doc_id").alias("__gone_doc_id")).distinct()
@@ -116,7 +144,7 @@ class Packer:
                 continue
             step = np.diff(h[a:b], prepend=np.uint64(0))
             width = K.bytes_needed(int(step.max()))
-            out.append((j, raw, width, K.planes(step, width), d[a:b].tobytes(), p[a:b].tobytes() if p is not None else b""))
+            out.append((j, raw, width, K.planes(step, width), K.planes(d[a:b], 2), K.planes(p[a:b], 4) if p is not None else b""))
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), _PACKED.types)], schema=_PACKED) if out else pa.RecordBatch.from_pylist([], schema=_PACKED)
 
 
@@ -131,8 +159,8 @@ def unpack(batches) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     for batch in batches:
         for row in batch.to_pylist():
             hs.append(np.cumsum(K.from_planes(row["hashes"], row["width"]), dtype=np.uint64))
-            ds.append(np.frombuffer(row["ids"], np.int64)[np.frombuffer(row["docs"], np.uint16)])
-            ps.append(np.frombuffer(row["places"], np.uint32))
+            ds.append(np.frombuffer(row["ids"], np.int64)[K.from_planes(row["docs"], 2)])
+            ps.append(K.from_planes(row["places"], 4).astype(np.uint32))
     if not hs:
         return np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.uint32)
     return np.concatenate(hs), np.concatenate(ds), np.concatenate(ps)

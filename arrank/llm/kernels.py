@@ -171,12 +171,12 @@ def anchors(tokens: np.ndarray, first: np.ndarray, short: int, length: int) -> t
     if n <= 0:
         return np.empty(0, np.int64), np.empty(0, U64)
     base = windows(tokens, short)
-    bits = U64(28)
-    assert len(base) < 1 << 28, "a chunk holds fewer tokens than that"
-    ranked = (base >> bits << bits) | np.arange(len(base), dtype=U64)
+    # The place goes into the lowest bits, as many as the chunk needs, so that the least of a window names one.
+    bits = max(28, len(base).bit_length())
+    ranked = (base >> U64(bits) << U64(bits)) | np.arange(len(base), dtype=U64)
     least = sliding_least(ranked, length - short + 1)[:n]
     chosen = np.zeros(len(base), bool)
-    chosen[(least[room(first, len(tokens))[:n] >= length] & U64((1 << 28) - 1)).astype(np.int64)] = True
+    chosen[(least[room(first, len(tokens))[:n] >= length] & U64((1 << bits) - 1)).astype(np.int64)] = True
     at = np.flatnonzero(chosen)
     # Hashes that were chosen for being low are hashed again, to be spread evenly over partitions.
     return at, mix(base[at])
