@@ -118,7 +118,7 @@ def level(own: DataFrame, before: DataFrame | None, length: int) -> DataFrame:
 
     asked = own.select("doc_id", "start", "tokens")
     if before is not None:
-        asked = asked.where(F.length("tokens") >= 4 * length).join(before.where(F.col("most") > length // 2).select("doc_id", "from", "to"), "doc_id")
+        asked = asked.where(F.length("tokens") >= 4 * length).hint("merge").join(before.where(F.col("most") > length // 2).select("doc_id", "from", "to"), "doc_id")
     pieces = by_part(asked.mapInArrow(windows, PACKED), parts).mapInArrow(repeated, "doc_id bigint, starts binary, later binary")
     each = pieces.groupBy("doc_id").agg(F.collect_list("starts").alias("starts"), F.collect_list("later").alias("later"))
     return stored(each.mapInArrow(runs, "doc_id bigint, `from` binary, `to` binary, later_from binary, later_to binary, most bigint"), "level")

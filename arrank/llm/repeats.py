@@ -74,7 +74,8 @@ def find_anchors(docs: DataFrame, short: int, length: int) -> DataFrame:
 def with_anchors(docs: DataFrame, short: int, length: int) -> DataFrame:
     """doc_id, text in lower case and the list of places, of the documents with a repeated short window."""
     found = find_anchors(docs, short, length).groupBy("doc_id").agg(F.collect_list("places").alias("places"))
-    return texts(docs).join(found, "doc_id").select("doc_id", "text", "places")
+    # Both sides grow with the input: the same plan at every size.
+    return texts(docs).hint("merge").join(found, "doc_id").select("doc_id", "text", "places")
 
 
 def places_of(rows: pa.RecordBatch, first: np.ndarray) -> np.ndarray:
