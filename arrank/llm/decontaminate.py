@@ -22,8 +22,9 @@ from arrank.llm.common import stored, texts
 from arrank.llm.repeats import groups
 
 PHRASE, SLOP, BLOCK = 10, 2, 1 << 20
-#: A test set is collected and broadcast up to this many characters, and taken in slices of about that beyond.
-TEST_SLICE = 16 << 20
+#: A test set is collected and broadcast up to this many bytes of text, and taken in slices of about that beyond. A byte
+#: of text makes about 8 bytes of phrases (a token of 5 bytes starts one of 10 4-byte numbers), some 100 MB while they are made.
+TEST_SLICE = 1 << 20
 
 INDEX = "terms binary, counts binary, positions binary, ids binary, firsts binary"
 
@@ -70,7 +71,7 @@ class Phrases:
 def phrases(benchmark: DataFrame, length: int) -> Iterator[Phrases]:
     """Every ``length``-token window of every item; an item with fewer tokens is one phrase, an empty one none."""
     rows = benchmark.where(F.col("item_id").isNotNull()).select(F.col("item_id").cast("bigint").alias("item_id"), F.lower(F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("text")).distinct()
-    size = rows.agg(F.sum(F.length("text"))).first()[0] or 0
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(1, -(-size // TEST_SLICE))
     for i in range(n):
         found = _phrases_of(rows.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == i).toArrow(), length)
@@ -96,7 +97,7 @@ def _phrases_of(items: pa.Table, length: int) -> Phrases | None:
         return None
     ids, terms = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
     known, number = np.unique(terms, return_inverse=True)
-    return Phrases(known[known != 0], ids, np.where(terms == 0, -1, number.reshape(terms.shape) - int(len(known) > 0 and known[0] == 0)))
+    return Phrases(known[known != 0], ids, np.where(terms == 0, -1, number.reshape(terms.shape) - int(len(known) > 0 and known[0] == 0)).astype(np.int32))
 
 
 def _load(row: dict) -> tuple:
@@ -123,6 +124,25 @@ def term_counts(index: DataFrame, terms: np.ndarray) -> np.ndarray:
     return out
 
 
+def _repeats_a_term(term: np.ndarray) -> np.ndarray:
+    ordered = np.sort(term, axis=1)
+    return ((ordered[:, 1:] == ordered[:, :-1]) & (ordered[:, 1:] >= 0)).any(1)
+
+
+def _one_each(term: np.ndarray, start: int, slop: int, lists: np.ndarray, span: int, first: int, end: int) -> bool:
+    """Whether each term of a phrase has a position of its own within ``slop`` of its place: the lowest free one, from left to right, which is the best deal as all ranges are of one length."""
+    used: dict[int, int] = {}
+    for off in np.flatnonzero(term >= 0):
+        t, aim = int(term[off]), int(start + off)
+        low = max(aim - slop, int(first), used.get(t, -1) + 1, 0)
+        j = int(np.searchsorted(lists, t * span + low))
+        high = min(aim + slop, int(end) - 1)
+        if j == len(lists) or lists[j] > t * span + high:
+            return False
+        used[t] = int(lists[j] - t * span)
+    return True
+
+
 def search(block: tuple, wanted: Phrases, order: np.ndarray, slop: int) -> tuple[np.ndarray, ...]:
     """Doc_id, item, position and kind (0 exact, 1 near) of each match in a block. order: each phrase's offsets from the rarest term on."""
     terms, counts, positions, ids, firsts = block
@@ -165,6 +185,11 @@ def search(block: tuple, wanted: Phrases, order: np.ndarray, slop: int) -> tuple
         hit = np.append(lists, -1)[np.minimum(np.searchsorted(lists, key), len(lists))] == key
         exact[live[ok]] = hit & aim_ok
         exact[live[np.flatnonzero(~near[live])]] = False
+    # A token may stand for one term only. Terms that differ have different tokens; where a phrase repeats one, they are dealt out.
+    twice = np.zeros(len(wanted.item), bool)
+    twice[rows] = _repeats_a_term(wanted.term[rows])
+    for i in np.flatnonzero(near & ~exact & twice[row]):
+        near[i] = _one_each(wanted.term[row[i]], start[i], slop, lists, span, bound[doc[i]], bound[doc[i] + 1])
     # A phrase must lie in its document whole; an exact one does if its first and last terms do.
     hit = np.flatnonzero(near)
     return ids[doc[hit]], wanted.item[row[hit]], start[hit] - bound[doc[hit]], np.where(exact[hit], 0, 1)
@@ -174,19 +199,20 @@ def matches(docs: DataFrame, benchmark: DataFrame, phrase: int = PHRASE, slop: i
     """doc_id, item_id, kind ('exact', 'near'), n_matches and first_token of every pair of a training document and a test item that match.
 
     exact: ``phrase`` tokens of the item in a row stand so in the document. near: each of them stands
-    within ``slop`` tokens of where it would, seen from the rarest. A pair is reported once for each kind
-    that holds; exact matches are not counted as near. An item of fewer tokens is matched as a whole.
+    within ``slop`` tokens of where it would, seen from the rarest, on a token of its own; of terms equally rare the
+    first in the phrase counts as the rarest. A pair is reported once for each kind that holds; exact matches are not
+    counted as near. An item of fewer tokens is matched as a whole.
 
-    Null and empty texts, of documents or items, match nothing; rows without doc_id or item_id are left
-    out; a training row that repeats counts each time in n_matches; an item that repeats, once. Other
-    columns are ignored. All tokens of all documents are indexed.
+    Null and empty texts, of documents or items, match nothing, and with no documents or no items nothing matches; rows
+    without doc_id or item_id are left out; a training row that repeats counts each time in n_matches; an item that
+    repeats, once. Other columns are ignored. All tokens of all documents are indexed, however long.
     """
     spark = docs.sparkSession
     index = build_index(docs)
     out = None
     for wanted in phrases(benchmark, phrase):
         frequency = np.append(term_counts(index, wanted.terms), np.iinfo(np.int64).max)  # beyond the end: last
-        order = np.argsort(frequency[wanted.term], axis=1, kind="stable")
+        order = np.argsort(frequency[wanted.term], axis=1, kind="stable").astype(np.int8 if phrase < 128 else np.int32)
         shared = spark.sparkContext.broadcast((wanted, order))
 
         def look(batches):

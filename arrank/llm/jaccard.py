@@ -1,15 +1,15 @@
 """N-gram Jaccard join by vertical partitioning.
 
-1. Every document's n-grams (48-bit hashes) are cut into fragments of the hash order and sent to them,
-   packed. A fragment counts in how many documents each n-gram stands; n-grams of one document alone
-   can add to no overlap and go no further.
-2. By document, the fragments' sums give its size n and its shared n-grams s. An overlap of at least
-   t * n needs s >= t * n, so most documents end here. The rest order their n-grams by (documents,
-   hash), the global order. Documents of equal sets become one.
-3. Two sets of Jaccard t share one of each's first n - ceil(t n) + 1 n-grams of that order. The global
-   order is cut into fragments again, and each finds the pairs that share such an n-gram.
-4. The n-grams of the documents of those pairs are compared in fragments of columns: partial overlaps
-   are counted in each and summed per pair.
+1. Every document's n-grams (48-bit hashes) are dealt to parts by hash, packed. A part counts in how many documents
+   each stands; n-grams of one document alone can add to no overlap and go no further.
+2. By document, the parts' sums give its size n and its shared n-grams s. An overlap of at least t * n needs
+   s >= t * n, so most documents end here. The rest order their n-grams by the global order: from rare to frequent
+   (by powers of 4 of the documents they stand in), then by hash. Documents of equal sets become one.
+3. Two sets of Jaccard t share one of each's first n - ceil(t n) + 1 n-grams of that order. Fragments of the global
+   order find the pairs that share such an n-gram, and so which documents have to meet.
+4. These documents' sets are cut at the powers of 4 into segments, one for each fragment of the global order. Each
+   fragment counts partial overlaps on its own; a pair that could not reach t even if the other segments agreed wholly
+   is dropped there. The partial counts are summed per pair.
 """
 
 from __future__ import annotations
@@ -24,7 +24,7 @@ from arrank.llm.common import PACKED, Packer, by_part, cut, part_of, partitions,
 from arrank.llm.repeats import binaries, groups
 
 GRAM, THRESHOLD, BITS = 4, 0.5, 48
-#: Columns of a fragment when pairs are compared, and rows compared at once.
+#: Columns and rows of a fragment that are compared at once.
 COLUMNS, ROWS = 4096, 2048
 
 
@@ -45,11 +45,16 @@ def needed(share: float, n: np.ndarray) -> np.ndarray:
     return np.ceil(share * n - 1e-9).astype(np.int64)
 
 
+def level_of(documents: np.ndarray) -> np.ndarray:
+    """Half the bits of a number of documents: the coarse part of the global order, and its fragments."""
+    return (np.frexp(documents.astype(np.float64))[1] // 2).astype(np.uint8)
+
+
 _COUNTED = "part int, ids binary, sizes binary, shared binary, grams binary, often binary"
 
 
 def shared_grams(docs: DataFrame, gram: int, threshold: float) -> DataFrame:
-    """doc_id, n and grams (48-bit hashes, 6 bytes each, rarest first) of the documents of which enough n-grams are shared."""
+    """doc_id, n, grams (48-bit hashes, 6 bytes each, rarest first) and levels (a byte for each) of the documents of which enough n-grams are shared."""
     parts = partitions(docs.sparkSession)
 
     def split(batches):
@@ -76,7 +81,7 @@ def shared_grams(docs: DataFrame, gram: int, threshold: float) -> DataFrame:
         size = np.diff(np.r_[at, len(h)])
         n = np.bincount(number, minlength=len(ids))
         keep = np.repeat(size > 1, size)
-        h, number, often = h[keep], number[keep], np.minimum(np.repeat(size, size)[keep], 65535).astype(np.uint16)
+        h, number, often = h[keep], number[keep], level_of(np.repeat(size, size)[keep])
         # Back to the documents, dealt by their id.
         home = (K.mix(ids.astype(np.uint64)) % np.uint64(parts)).astype(np.int64)
         by_home = np.argsort(home, kind="stable")
@@ -104,7 +109,7 @@ def shared_grams(docs: DataFrame, gram: int, threshold: float) -> DataFrame:
                 sizes.append(np.frombuffer(r["sizes"], np.uint32))
                 shared.append(np.frombuffer(r["shared"], np.uint32))
                 h.append(K.widen(r["grams"], 6))
-                often.append(np.frombuffer(r["often"], np.uint16))
+                often.append(np.frombuffer(r["often"], np.uint8))
         if not ids:
             return
         ids, number = np.unique(np.concatenate(ids), return_inverse=True)
@@ -117,17 +122,17 @@ def shared_grams(docs: DataFrame, gram: int, threshold: float) -> DataFrame:
         live = good[owner]
         owner, h, often = owner[live], h[live], often[live]
         order = np.lexsort((h, often, owner))
-        owner, h = owner[order], h[order]
+        owner, h, often = owner[order], h[order], often[order]
         keep = np.flatnonzero(good)
         cuts = np.searchsorted(owner, np.r_[keep, len(ids)])
         packed = np.ascontiguousarray(h.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).ravel()
         # Two sums of mixed hashes stand for the set.
         whole = s[keep] == n[keep]
         sums = [np.add.reduceat(K.mix(h + np.uint64(c)), cuts[:-1]).view(np.int64) if len(keep) else np.empty(0, np.int64) for c in (1, 2)]
-        yield pa.RecordBatch.from_arrays([pa.array(ids[keep]), pa.array(n[keep]), binaries(packed, cuts * 6), pa.array(sums[0]), pa.array(sums[1]), pa.array(whole)], names=["doc_id", "n", "grams", "f1", "f2", "whole"])
+        yield pa.RecordBatch.from_arrays([pa.array(ids[keep]), pa.array(n[keep]), binaries(packed, cuts * 6), binaries(often, cuts), pa.array(sums[0]), pa.array(sums[1]), pa.array(whole)], names=["doc_id", "n", "grams", "levels", "f1", "f2", "whole"])
 
     counted = by_part(texts(docs).mapInArrow(split, PACKED), parts).mapInArrow(count, _COUNTED)
-    return by_part(counted, parts).mapInArrow(regroup, "doc_id bigint, n bigint, grams binary, f1 bigint, f2 bigint, whole boolean")
+    return by_part(counted, parts).mapInArrow(regroup, "doc_id bigint, n bigint, grams binary, levels binary, f1 bigint, f2 bigint, whole boolean")
 
 
 def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
@@ -137,7 +142,7 @@ def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -
     # A set that holds an unshared n-gram is no other document's.
     same = Window.partitionBy("n", "f1", "f2", F.when(F.col("whole"), F.lit(-1)).otherwise(F.col("doc_id")))
     members = cut(kept.select("doc_id", "n", F.min("doc_id").over(same).alias("rep")))
-    sets = kept.select("doc_id", "n", "grams").join(members.where("doc_id = rep").select("doc_id"), "doc_id", "left_semi")
+    sets = kept.select("doc_id", "n", "grams", "levels").join(members.where("doc_id = rep").select("doc_id"), "doc_id", "left_semi")
 
     def prefixes(batches):
         for b in batches:
@@ -147,10 +152,12 @@ def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -
             # The unshared come first in the order; what is left of the prefix are shared ones.
             take = np.clip(n - needed(threshold, n) + 1 - (n - s), 0, s)
             h = K.widen(b"".join(x[: 6 * k] for x, k in zip(raw, take)), 6)
+            rare = np.frombuffer(b"".join(x[:k] for x, k in zip(b.column(3).to_pylist(), take)), np.uint8)
             row = np.repeat(np.arange(len(doc)), take)
-            order = np.argsort(h, kind="stable")
-            h, row = h[order], row[order]
-            part = part_of(h, parts, BITS)
+            # A fragment is a level and a range of hashes; fragments are dealt to the parts in turn.
+            part = (part_of(h, parts, BITS) + rare * 7) % parts
+            order = np.lexsort((h, part))
+            h, row, part = h[order], row[order], part[order]
             g = groups(part)
             out = [(int(part[i]), K.narrow(h[i:j], 6), doc[row[i:j]].tobytes(), n[row[i:j]].astype(np.uint32).tobytes()) for i, j in zip(g, np.r_[g[1:], len(h)])]
             if out:
@@ -183,17 +190,27 @@ def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -
             nonlocal known, held, total
             known, held, total = np.unique(np.concatenate([known, *held])), [], 0
 
-        for i, c in zip(at[once], count[once]):
-            own = number[i : i + c]
-            for k in range(c - 1):
-                # One document with all after it, of fitting size.
-                rest = own[k + 1 :]
-                a, b = size[own[k]], size[rest]
-                rest = rest[np.minimum(a, b) >= needed(threshold, np.maximum(a, b))]
-                held.append(own[k] * len(ids) + rest)
-                total += len(rest)
+        def take(x, y):
+            nonlocal total
+            fit = np.minimum(size[x], size[y]) >= needed(threshold, np.maximum(size[x], size[y]))
+            held.append(x[fit] * len(ids) + y[fit])
+            total += int(fit.sum())
             if total > 1 << 21:
                 fold()
+
+        # N-grams of as many documents together; beyond some, one document with all after it at a time.
+        for c in np.unique(count[once]).tolist():
+            own = at[once][count[once] == c]
+            if c <= 64:
+                i, j = np.triu_indices(c, 1)
+                for k in range(0, len(own), max(1, (1 << 20) // len(i))):
+                    m = number[own[k : k + max(1, (1 << 20) // len(i)), None] + np.arange(c)]
+                    take(m[:, i].ravel(), m[:, j].ravel())
+            else:
+                for k in own:
+                    m = number[k : k + c]
+                    for u in range(c - 1):
+                        take(np.full(c - 1 - u, m[u]), m[u + 1 :])
         fold()
         for i in range(0, len(known), 1 << 18):
             code = known[i : i + (1 << 18)]
@@ -203,76 +220,86 @@ def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -
     candidates = cut(near.distinct())
     # Pairs are compared where the lowest partner of their first document says, so that a group of copies meets in one place.
     lowest = candidates.select(F.col("b").alias("a"), F.col("a").alias("low")).groupBy("a").agg(F.min("low").alias("low"))
-    placed = cut(candidates.join(lowest, "a", "left").select(F.coalesce("low", "a").alias("place"), "a", "b"))
-    wanted = placed.select("place", F.col("a").alias("doc_id")).unionByName(placed.select("place", F.col("b").alias("doc_id"))).distinct()
-    rows = wanted.join(sets, "doc_id").select("place", "doc_id", "n", "grams", F.lit(None).cast("binary").alias("pairs"))
-    pairs = placed.groupBy("place", "a").agg(F.collect_list("b").alias("bs")).select("place", F.col("a").alias("doc_id"), F.lit(None).cast("bigint").alias("n"), F.lit(None).cast("binary").alias("grams"), "bs")
+    placed = candidates.join(lowest, "a", "left").select(F.coalesce("low", "a").alias("place"), "a", "b")
+    each = placed.select("place", F.explode(F.array(F.struct(F.col("a").alias("doc_id"), F.lit(True).alias("leads")), F.struct(F.col("b").alias("doc_id"), F.lit(False).alias("leads")))).alias("d"))
+    wanted = each.groupBy("place", F.col("d.doc_id").alias("doc_id")).agg(F.max("d.leads").alias("leads"))
+    rows = wanted.join(sets.hint("merge"), "doc_id").select("place", "doc_id", "leads", "n", "grams", "levels")
 
-    def compare(batches):
-        place, doc, n, raw, pp, pa_, pb = [], [], [], [], [], [], []
+    def segments(batches):
         for b in batches:
-            for r in b.to_pylist():
-                if r["bs"] is None:
-                    place.append(r["place"]), doc.append(r["doc_id"]), n.append(r["n"]), raw.append(r["grams"])
-                else:
-                    pp += [r["place"]] * len(r["bs"])
-                    pa_ += [r["doc_id"]] * len(r["bs"])
-                    pb += r["bs"]
-        if not doc:
-            return
-        place, doc, n = np.array(place), np.array(doc), np.array(n)
-        order = np.lexsort((doc, place))
-        place, doc, n, raw = place[order], doc[order], n[order], [raw[i] for i in order]
-        pp, left, right = np.array(pp), np.array(pa_), np.array(pb)
-        order = np.argsort(pp, kind="stable")
-        pp, left, right = pp[order], left[order], right[order]
-        for i, j in zip(g := groups(place), np.r_[g[1:], len(place)]):
-            lo, hi = np.searchsorted(pp, place[i]), np.searchsorted(pp, place[i], "right")
-            x, y = np.searchsorted(doc[i:j], left[lo:hi]), np.searchsorted(doc[i:j], right[lo:hi])
-            overlap = overlaps([K.widen(r, 6) for r in raw[i:j]], x, y)
-            na, nb = n[i:j][x], n[i:j][y]
-            good = np.flatnonzero(overlap >= needed(threshold, na + nb - overlap))
-            if len(good):
-                yield pa.RecordBatch.from_arrays([pa.array(c[good]) for c in (doc[i:j][x], doc[i:j][y], overlap, na, nb)], names=["a", "b", "overlap", "n_a", "n_b"])
-
-    both = rows.select("place", "doc_id", "n", "grams", F.lit(None).cast("array<bigint>").alias("bs")).unionByName(pairs.select("place", "doc_id", "n", "grams", "bs"))
-    return both.repartition(parts, "place").mapInArrow(compare, "a bigint, b bigint, overlap bigint, n_a bigint, n_b bigint"), members
-
-
-def overlaps(sets: list[np.ndarray], x: np.ndarray, y: np.ndarray, columns: int = COLUMNS, block: int = ROWS) -> np.ndarray:
-    """Common n-grams of the sets x[i] and y[i]: partial counts of each fragment of columns, summed."""
+            raw, rare = b.column(4).to_pylist(), [np.frombuffer(x, np.uint8) for x in b.column(5).to_pylist()]
+            out = []
+            for place, doc, leads, n, g, r in zip(*(c.to_pylist() for c in b.columns[:4]), raw, rare):
+                cuts = np.r_[groups(r), len(r)].tolist()
+                out += [(place, int(r[i]), doc, leads, n, len(r), g[6 * i : 6 * j]) for i, j in zip(cuts, cuts[1:])]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), _SEGMENT.types)], schema=_SEGMENT)
+
+    def compare(batches):
+        place, level, doc, leads, n, s, raw = ([x for y in c for x in y] for c in zip(*([c.to_pylist() for c in b.columns] for b in batches))) if (batches := [b for b in batches if b.num_rows]) else ([],) * 7
+        place, level, doc, leads, n, s = (np.array(c) for c in (place, level, doc, leads, n, s))
+        order = np.lexsort((doc, level, place)) if len(doc) else np.empty(0, np.int64)
+        place, level, doc, leads, n, s = (c[order] for c in (place, level, doc, leads, n, s)) if len(doc) else (place, level, doc, leads, n, s)
+        starts = np.flatnonzero(np.r_[True, (place[1:] != place[:-1]) | (level[1:] != level[:-1])]) if len(doc) else []
+        for i, j in zip(starts, np.r_[starts[1:], len(doc)].astype(np.int64) if len(doc) else []):
+            own, head, size, shared = doc[i:j], leads[i:j], n[i:j], s[i:j]
+            for x, y, part in overlaps([K.widen(raw[k], 6) for k in order[i:j]]):
+                have = np.array([len(raw[k]) // 6 for k in order[i:j]])
+                rest = np.minimum(shared[x] - have[x], shared[y] - have[y])
+                # An overlap o of Jaccard t is at least t / (1 + t) of both sizes together.
+                good = np.flatnonzero(head[x] & (part + rest >= needed(threshold / (1 + threshold), size[x] + size[y])))
+                if len(good):
+                    x, y = x[good], y[good]
+                    yield pa.RecordBatch.from_arrays([pa.array(own[x]), pa.array(own[y]), pa.array(size[x]), pa.array(size[y]), pa.array(part[good])], names=["a", "b", "n_a", "n_b", "part"])
+
+    counted = rows.mapInArrow(segments, "place bigint, level int, doc_id bigint, leads boolean, n bigint, s bigint, grams binary").repartition(parts, "place", "level").mapInArrow(compare, "a bigint, b bigint, n_a bigint, n_b bigint, part bigint")
+    summed = counted.groupBy("a", "b", "n_a", "n_b").agg(F.sum("part").alias("overlap"))
+    return summed.where(F.col("overlap") >= F.ceil(threshold * (F.col("n_a") + F.col("n_b") - F.col("overlap")) - 1e-9)).select("a", "b", "overlap", "n_a", "n_b"), members
+
+
+_SEGMENT = pa.schema([("place", pa.int64()), ("level", pa.int32()), ("doc_id", pa.int64()), ("leads", pa.bool_()), ("n", pa.int64()), ("s", pa.int64()), ("grams", pa.binary())])
+
+
+def overlaps(sets: list[np.ndarray], columns: int = COLUMNS, block: int = ROWS):
+    """x < y and the number of common n-grams of the sets x and y, for all that have any; in blocks."""
+    if len(sets) < 2:
+        return
     if len(sets) == 2:
-        return np.full(len(x), len(np.intersect1d(sets[0], sets[1], assume_unique=True)), np.int64)
-    size = np.array([len(s) for s in sets])
-    row = np.repeat(np.arange(len(sets)), size)
+        n = len(np.intersect1d(sets[0], sets[1], assume_unique=True))
+        if n:
+            yield np.array([0]), np.array([1]), np.array([n])
+        return
+    row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
     _, column = np.unique(np.concatenate(sets), return_inverse=True)
     order = np.argsort(column, kind="stable")
     row, column = row[order], column[order]
-    out = np.zeros(len(x), np.int64)
-    bx, by = x // block, y // block
-    for c in range(0, int(column[-1]) + 1 if len(column) else 0, columns):
-        i, j = np.searchsorted(column, [c, c + columns])
-        part = lambda k: _dense(row[i:j], column[i:j] - c, k * block, min(block, len(sets) - k * block), columns)
-        for p in np.unique(bx):
-            left = part(p)
-            for q in np.unique(by[bx == p]):
-                own = np.flatnonzero((bx == p) & (by == q))
-                out[own] += (left @ (left if p == q else part(q)).T)[x[own] - p * block, y[own] - q * block].astype(np.int64)
-    return out
-
-
-def _dense(row, column, first, rows, columns):
-    own = (row >= first) & (row < first + rows)
-    m = np.zeros((rows, min(columns, int(column.max()) + 1 if len(column) else 1)), np.float32)
-    m[row[own] - first, column[own]] = 1
-    return m
+    last = int(column[-1]) + 1
+    cuts = np.searchsorted(column, np.arange(0, last + columns, columns))
+
+    def dense(c, k):
+        i, j = cuts[c], cuts[c + 1]
+        own = (row[i:j] >= k) & (row[i:j] < k + block)
+        m = np.zeros((min(block, len(sets) - k), min(columns, last - c * columns)), np.float32)
+        m[row[i:j][own] - k, column[i:j][own] - c * columns] = 1
+        return m
+
+    for p in range(0, len(sets), block):
+        for q in range(p, len(sets), block):
+            total = 0
+            for c in range(len(cuts) - 1):
+                left = dense(c, p)
+                total = total + left @ (left if p == q else dense(c, q)).T
+            if p == q:
+                total = np.triu(total, 1)
+            x, y = np.nonzero(total)
+            yield x + p, y + q, total[x, y].astype(np.int64)
 
 
 def jaccard_join(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -> DataFrame:
     """Every pair of documents, doc_a < doc_b, whose sets of ``gram``-token n-grams have Jaccard ``threshold`` or more; with overlap and jaccard.
 
     A document of fewer tokens than ``gram`` has one n-gram, all of it; one without tokens (null and
-    empty texts) has none and no pair. Rows without doc_id are left out; rows of one doc_id are one
+    empty texts) has none and no pair; no rows, no pairs. Whole texts are read, however long. Rows without doc_id are left out; rows of one doc_id are one
     document, whose n-grams are those of all its rows. Other columns are ignored. No pair is left out,
     however many copies a text has. Hashes of 48 bits: two given documents of a thousand n-grams share
     a false one with a chance below 1e-8.

@@ -14,10 +14,10 @@ from arrank.llm.common import texts
 from arrank.llm.labelled import labelled_sample
 from arrank.llm.linear import fit_logistic, predict
 
-#: The labels hold one verdict. Two finer categories are derived from it on the fitting sample: a toxic
-#: document that names a person so is an insult, one with several telling words is severe.
-INSULTS = ("idiot", "moron", "loser", "clown", "scum", "trash", "stupid", "pathetic", "worthless", "disgusting")
-CATEGORIES = ("insult", "severe", "toxic")
+#: The label columns, in the order of the chain; the last is the verdict. The given table has one of toxicity, and the
+#: documents' quality, a verdict of its own that a judgement of toxicity can learn from. A table with finer categories
+#: (insult, threat, ..) names them here, before the verdict.
+CATEGORIES = ("quality", "toxic")
 
 
 @dataclass
@@ -57,15 +57,17 @@ def telling_words(doc: np.ndarray, word: np.ndarray, y: np.ndarray, most: int) -
 
 
 def fit_chain(x: np.ndarray, targets: np.ndarray, folds: np.ndarray, l2: float) -> list[np.ndarray]:
-    """One model per column of targets. Where a model learns from earlier probabilities, these come from models that did not see the row."""
+    """One model per column of targets, fitted on the rows in which it is known (not NaN). Where a model learns from earlier probabilities, these come from models that did not see the row."""
     weights, earlier = [], np.empty((len(x), 0), np.float32)
     for j in range(targets.shape[1]):
-        own = np.hstack([x, earlier]).astype(np.float32)
-        weights.append(fit_logistic(own, targets[:, j], l2))
+        own, y = np.hstack([x, earlier]).astype(np.float32), targets[:, j]
+        known = ~np.isnan(y)
+        weights.append(fit_logistic(own[known], y[known], l2))
         if j + 1 < targets.shape[1]:
             held_out = np.zeros(len(x), np.float32)
             for f in np.unique(folds):
-                held_out[folds == f] = predict(fit_logistic(own[folds != f], targets[folds != f, j], l2), own[folds == f])
+                seen = known & (folds != f)
+                held_out[folds == f] = predict(fit_logistic(own[seen], y[seen], l2), own[folds == f])
             earlier = np.hstack([earlier, held_out[:, None]])
     return weights
 
@@ -87,42 +89,41 @@ def _token_sets(batches):
         order = np.argsort(row, kind="stable")
         cue, cuts = cue[order], np.searchsorted(row[order], np.arange(len(offs)))
         sets = [np.unique(cue[a:b]).tobytes() for a, b in zip(cuts[:-1], cuts[1:])]
-        yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(2), pa.array(sets, pa.binary())], names=["doc_id", "label", "words"])
+        yield pa.RecordBatch.from_arrays([rows.column(0), *rows.columns[2:], pa.array(sets, pa.binary())], names=["doc_id", *rows.schema.names[2:], "words"])
 
 
-def train_chain(docs: DataFrame, labels: DataFrame, max_per_class: int = 4000, n_words: int = 1024, folds: int = 4, l2: float = 1e-4) -> Chain:
-    """Fitted on at most ``max_per_class`` labelled documents of each class."""
-    sample = labelled_sample(docs, labels, "toxic", max_per_class, True).select("doc_id", "text", "label")
-    got = sample.mapInArrow(_token_sets, "doc_id bigint, label int, words binary").toArrow().sort_by("doc_id")
+def train_chain(docs: DataFrame, labels: DataFrame, max_per_class: int = 4000, n_words: int = 1024, folds: int = 4, l2: float = 1e-4, categories: tuple[str, ...] = CATEGORIES) -> Chain:
+    """Fitted on at most ``max_per_class`` labelled documents of each verdict, with the ``n_words`` cues (words and beginnings of BEGINNING bytes) that tell the verdict best."""
+    before = categories[:-1]
+    sample = labelled_sample(docs, labels, categories[-1], max_per_class, True, before).select("doc_id", "text", "label", *(f"more_{i}" for i in range(len(before))))
+    got = sample.mapInArrow(_token_sets, "doc_id bigint, label int, " + "".join(f"more_{i} int, " for i in range(len(before))) + "words binary").toArrow().sort_by("doc_id")
     sets = [np.frombuffer(w, np.uint64) for w in got["words"].to_pylist()]
-    y = got["label"].to_numpy().astype(np.float64)
+    numbers = lambda c: np.array(got[c].to_pylist(), dtype=np.float64).reshape(-1)
+    y = numbers("label")
+    targets = np.column_stack([*(numbers(f"more_{i}") for i in range(len(before))), y])
     doc = np.repeat(np.arange(len(sets), dtype=np.int32), [len(s) for s in sets])
     word = np.concatenate(sets) if sets else np.empty(0, np.uint64)
     ids = got["doc_id"].to_numpy().astype(np.uint64)
     del got
     chain = Chain(telling_words(doc, word, y, n_words), [])
     x = chain.features(word, doc, len(sets))
-    insult = np.zeros(len(sets))
-    insult[doc[np.isin(word, np.array([K.hash_one(t) for t in INSULTS], np.uint64))]] = 1
-    bad_words = np.flatnonzero((x[y > 0].mean(0) if y.any() else np.zeros(x.shape[1])) > 5 * (x[y == 0].mean(0) if (y == 0).any() else 1))
-    severe = x[:, bad_words].sum(1) >= 3
-    targets = np.column_stack([y * insult, y * severe, y])
-    del word, doc
+    del word, doc, sets
     chain.weights = fit_chain(x, targets, (K.mix(ids) % np.uint64(folds)).astype(int), l2)
     return chain
 
 
-def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, chain: Chain | None = None, **fit) -> DataFrame:
-    """doc_id, the probability of each category (p_insult, p_severe, p_toxic) and the verdict toxic, for every document.
+def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, chain: Chain | None = None, categories: tuple[str, ...] = CATEGORIES, **fit) -> DataFrame:
+    """doc_id, the probability of each category (p_quality, p_toxic) and the verdict toxic, for every document.
 
-    The chain is fitted on a bounded sample of the labelled documents (see train_chain) unless given.
-    Whole texts are read. A null or empty text has no words and gets the intercepts' probabilities,
+    The chain is fitted on a bounded sample of the labelled documents (see train_chain) unless given: linear models of
+    the presence of the cues that tell the verdict best, each with the probabilities of the categories before it.
+    Whole texts are read, however long. A null or empty text has no words and gets the intercepts' probabilities,
     never a verdict; rows without doc_id are left out; repeated rows come out as often as they came in
-    with the same figures; other columns are ignored. With no labels, or of one class, nothing is toxic
-    unless all labels are.
+    with the same figures; other columns are ignored; no rows, no verdicts. A probability at the threshold is a verdict.
+    A null label is unknown to its own model alone. With no labels, or of one class, nothing is toxic unless all labels are.
     """
     spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(chain or train_chain(docs, labels, **fit))
+    shared = spark.sparkContext.broadcast(chain or train_chain(docs, labels, categories=categories, **fit))
 
     def judge(batches):
         model = shared.value
@@ -130,6 +131,6 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, chain:
             cue, row = cues(buf, offs)
             p = model.probabilities(model.features(cue, row, len(offs) - 1))
             verdict = (p[:, -1] >= threshold) & (np.bincount(row, minlength=len(offs) - 1) > 0)
-            yield pa.RecordBatch.from_arrays([rows.column(0), *(pa.array(p[:, j]) for j in range(p.shape[1])), pa.array(verdict)], names=["doc_id", *(f"p_{c}" for c in CATEGORIES), "toxic"])
+            yield pa.RecordBatch.from_arrays([rows.column(0), *(pa.array(p[:, j]) for j in range(p.shape[1])), pa.array(verdict)], names=["doc_id", *(f"p_{c}" for c in categories), "toxic"])
 
-    return texts(docs).mapInArrow(judge, "doc_id bigint, " + "".join(f"p_{c} double, " for c in CATEGORIES) + "toxic boolean")
+    return texts(docs).mapInArrow(judge, "doc_id bigint, " + "".join(f"p_{c} double, " for c in categories) + "toxic boolean")

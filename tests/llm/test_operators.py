@@ -174,9 +174,10 @@ def test_blocks_and_fragments_of_overlaps():
 
     rng = np.random.default_rng(4)
     sets = [np.unique(rng.integers(0, 60, rng.integers(1, 40))).astype(np.uint64) for _ in range(23)]
-    x, y = np.triu_indices(23, 1)
-    want = [len(np.intersect1d(sets[i], sets[j])) for i, j in zip(x, y)]
-    assert jaccard.overlaps(sets, x, y, columns=7, block=5).tolist() == want
+    want = {(i, j): len(np.intersect1d(sets[i], sets[j])) for i in range(23) for j in range(i + 1, 23)}
+    got = [(x, y, n) for block in jaccard.overlaps(sets, columns=7, block=5) for x, y, n in zip(*block)]
+    assert {(x, y): n for x, y, n in got} == {k: n for k, n in want.items() if n} and len(got) == sum(n > 0 for n in want.values())
+    assert jaccard.level_of(np.array([2, 3, 4, 15, 16, 63, 64, 10**6])).tolist() == [1, 1, 1, 2, 2, 3, 3, 10]
 
 
 def test_one_of_each_group_stays(spark, corpus):
@@ -262,8 +263,8 @@ def test_near_matches_by_definition(spark):
             rare = min(range(len(q)), key=lambda k: (count[q[k]], k))
             for p in (p for p, x in enumerate(w) if x == q[rare]):
                 s = p - rare
-                at = lambda k: any(0 <= x < len(w) and w[x] == q[k] for x in range(s + k - slop, s + k + slop + 1))
-                if all(at(k) for k in range(len(q))) and not (0 <= s and w[s : s + len(q)] == q):
+                places = [[x for x in range(max(0, s + k - slop), min(len(w), s + k + slop + 1)) if w[x] == q[k]] for k in range(len(q))]
+                if any(len(set(c)) == len(c) for c in itertools.product(*places)) and not (0 <= s and w[s : s + len(q)] == q):
                     want.add((i, j))
     got = {(r.doc_id, r.item_id) for r in decontaminate.matches(make(spark, docs), spark.createDataFrame(items, "item_id bigint, text string"), phrase=5, slop=slop).where("kind = 'near'").collect()}
     assert got == want and got
@@ -335,7 +336,7 @@ def labelled(spark):
 
 def test_toxicity_on_held_out_labels(labelled):
     docs, labels, held = labelled
-    got = toxicity.toxicity(docs, labels.where(~held)).join(labels.where(held).select("doc_id", F.col("toxic").alias("y")), "doc_id").select("toxic", "y", "p_insult", "p_toxic").collect()
+    got = toxicity.toxicity(docs, labels.where(~held)).join(labels.where(held).select("doc_id", F.col("toxic").alias("y")), "doc_id").select("toxic", "y", "p_quality", "p_toxic").collect()
     hit = sum(r.toxic and r.y == 1 for r in got)
     assert hit / sum(r.y == 1 for r in got) > 0.9 and hit / max(1, sum(r.toxic for r in got)) > 0.9
 
