@@ -2,9 +2,10 @@
 
 The text around the repeated short windows (see repeats) is dealt by the short window's hash, so that
 all places that could match meet in one task; by nature these texts repeat each other. Each task builds
-the Burrows-Wheeler transform of its texts, keeps it as runs with the suffix-array values at both ends
-of each, and derives matching statistics from those samples alone: between two run heads, in text order,
-the match with the neighbour above shrinks by one token a step, and so it does below for run ends.
+the Burrows-Wheeler transform of its texts and keeps it as runs with the suffix-array values at both ends
+of each. Matching statistics are streamed from those samples alone, in text order: between two run heads
+the neighbour above moves on with the position and the match shrinks by one token a step, and so it goes
+below for run ends. Windows that match are marked, and hang on each other in chains of neighbours.
 """
 
 from __future__ import annotations
@@ -62,7 +63,7 @@ def suffix_array(t: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 @dataclass
 class RunIndex:
-    """Run-compressed transform: the symbols of the runs, where they start, and the text positions of run heads and ends."""
+    """Run-compressed transform of a text: the symbols of the runs, where they start, and the text positions of run heads and ends. No suffix array is kept."""
 
     text: np.ndarray
     symbols: np.ndarray
@@ -71,12 +72,12 @@ class RunIndex:
     ends: np.ndarray
 
     @staticmethod
-    def build(text: np.ndarray) -> tuple["RunIndex", np.ndarray, np.ndarray]:
-        sa, rank = suffix_array(text)
+    def build(text: np.ndarray) -> "RunIndex":
+        sa, _ = suffix_array(text)
         bwt = text[sa - 1]  # of the whole text, the last symbol
         starts = groups(bwt)
         ends = np.r_[starts[1:], len(bwt)] - 1
-        return RunIndex(text, bwt[starts], starts, sa[starts], sa[ends]), sa, rank
+        return RunIndex(text, bwt[starts], starts, sa[starts], sa[ends])
 
     def common(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Length of the common prefix of the suffixes at a and b."""
@@ -85,28 +86,54 @@ class RunIndex:
         n = len(self.text)
         k = 0
         while len(live):
-            ok = (np.maximum(a[live], b[live]) + k < n)
+            ok = np.maximum(a[live], b[live]) + k < n
             live = live[ok]
             live = live[self.text[a[live] + k] == self.text[b[live] + k]]
             out[live] += 1
             k += 1
         return out
 
-    def neighbour_matches(self) -> tuple[np.ndarray, np.ndarray]:
-        """For each text position, the match with the suffix next above and next below in order; only the runs' samples are compared."""
-        n = len(self.text)
-        out = []
+    def count(self, pattern: np.ndarray) -> int:
+        """How often a pattern stands in the text: backward search, a step a symbol, on the runs alone."""
+        size = np.diff(np.r_[self.starts, len(self.text)])
+        order = np.argsort(self.symbols, kind="stable")
+        symbol, before = self.symbols[order], np.r_[0, np.cumsum(size[order])]
+        lo, hi = 0, len(self.text)
+        for c in pattern[::-1]:
+            first, last = np.searchsorted(symbol, c), np.searchsorted(symbol, c, "right")
+            runs = order[first:last]
+            ends = []
+            for at in (lo, hi):
+                # Symbols c above a row: whole runs, and the part of the one that the row is in.
+                k = int(np.searchsorted(self.starts[runs], at)) - 1
+                ends.append(before[first] if k < 0 else before[first + k] + min(at - self.starts[runs[k]], size[runs[k]]))
+            lo, hi = ends
+            if lo >= hi:
+                return 0
+        return int(hi - lo)
+
+    def stream(self, block: int = 1 << 16):
+        """Matching statistics of the text with itself, own place excepted, in text order and some at a time: positions, the match with the suffix next above and next below, and where the one above begins.
+
+        Between two samples, the neighbour moves on by one with the position and the match shrinks by one; so only
+        the runs' samples are compared.
+        """
+        n, ways = len(self.text), []
         for at, other in ((self.heads, np.r_[-1, self.ends[:-1]]), (self.ends, np.r_[self.heads[1:], -1])):
             value = np.zeros(len(at), np.int64)
             real = other >= 0
             value[real] = self.common(at[real], other[real])
             order = np.argsort(at)
-            where = at[order]
-            # A position before the first sample is matched by none of them; its match is 0 as the first suffix is sampled.
-            near = np.searchsorted(where, np.arange(n), "right") - 1
-            p = np.arange(n)
-            out.append(np.where(near >= 0, np.maximum(value[order][near] - (p - where[near]), 0), 0))
-        return out[0], out[1]
+            ways.append((at[order], other[order], value[order]))
+        for first in range(0, n, block):
+            p = np.arange(first, min(first + block, n))
+            out = []
+            for where, other, value in ways:
+                # A position before the first sample is matched by none of them; its match is 0 as the first suffix is sampled.
+                near = np.searchsorted(where, p, "right") - 1
+                gone = p - where[near]
+                out.append((np.where(near >= 0, np.maximum(value[near] - gone, 0), 0), other[near] + gone))
+            yield p, out[0][0], out[1][0], out[0][1]
 
 
 def _window_ids(tokens: np.ndarray, size: np.ndarray, short: int) -> tuple[np.ndarray, np.ndarray]:
@@ -180,20 +207,26 @@ def match_segments(contexts: list[tuple], length: int, short: int):
     where = np.repeat(base, u_size) + K.ranges(u_size)
     text[where] = dense
     text[base + u_size] = int(dense.max()) + 1 + np.arange(len(unique))
-    index, sa, _ = RunIndex.build(text)
-    above, below = index.neighbour_matches()
+    index = RunIndex.build(text)
     segment = np.repeat(np.arange(len(unique)), u_size + 1)
     offset = np.arange(len(text)) - base[segment]
     fits = offset + length <= u_size[segment]
-    repeated = fits & ((np.maximum(above, below) >= length) | (times[segment] > 1))
-    # Windows equal in their first tokens are neighbours in order; the first of each by document and position stays.
+    repeated, found = fits & (times[segment] > 1), []
+    for p, above, below, up in index.stream():
+        hit = np.flatnonzero(fits[p] & (np.maximum(above, below) >= length))
+        repeated[p[hit]] = True
+        found.append((p[hit], np.where(above[hit] >= length, up[hit], p[hit])))
+    at, link = (np.concatenate(c) for c in zip(*found))
+    # Equal windows hang together, each on the one next above in order; the first of them by document and position stays.
+    link = np.searchsorted(at, link)
+    while (link != (far := link[link])).any():
+        link = far
     ids = np.unique(doc)
-    key = (np.searchsorted(ids, doc[unique])[segment] << 32) + start[unique][segment] + offset
-    lowest = np.where(fits, key, np.iinfo(np.int64).max)[sa]
-    same = np.r_[0, np.cumsum(above[sa][1:] < length)]
-    first_of = np.minimum.reduceat(lowest, groups(same))[same]
-    is_first = np.empty(len(text), bool)
-    is_first[sa] = first_of == lowest
+    key = (np.searchsorted(ids, doc[unique])[segment[at]] << 32) + start[unique][segment[at]] + offset[at]
+    lowest = np.full(len(at), np.iinfo(np.int64).max)
+    np.minimum.at(lowest, link, key)
+    is_first = np.ones(len(text), bool)
+    is_first[at] = lowest[link] == key
 
     def runs(mask):
         edge = np.diff(np.r_[0, mask.astype(np.int8), 0])
@@ -269,8 +302,9 @@ def run_index_dedup(docs: DataFrame, length: int = LENGTH, short: int = SHORT) -
     the parts that are not the first occurrence by (doc_id, position): what drop_matches removes.
 
     Null and empty texts and those of fewer tokens have no rows, nor have rows without doc_id. A row
-    that repeats whole (same doc_id and text) is one document. Other columns are ignored. Whole texts
-    are read; equal passages in any number of documents are all found.
+    that repeats whole (same doc_id and text) is one document. Other columns are ignored; no rows in, no rows out. Whole
+    texts are read, however long; equal passages in any number of documents are all found, and among equal ones the
+    lowest (doc_id, position) is the first.
     """
     from pyspark.sql import functions as F
 

@@ -89,9 +89,9 @@ def test_suffix_array_and_run_samples():
     rng = np.random.default_rng(0)
     for _ in range(100):
         t = np.r_[rng.integers(0, 3, rng.integers(1, 50)), 3]
-        index, sa, _ = run_index.RunIndex.build(t)
+        index, (sa, _) = run_index.RunIndex.build(t), run_index.suffix_array(t)
         assert list(sa) == sorted(range(len(t)), key=lambda i: list(t[i:]))
-        above, below = index.neighbour_matches()
+        above, below = (np.concatenate(c) for c in list(zip(*index.stream(11)))[1:3])
 
         def common(a, b):
             k = 0
@@ -106,7 +106,7 @@ def test_suffix_array_and_run_samples():
 
 def test_run_index_is_small_on_copies():
     text = np.r_[np.tile(np.random.default_rng(3).integers(0, 500, 300), 20), 501]
-    index, _, _ = run_index.RunIndex.build(text)
+    index = run_index.RunIndex.build(text)
     assert len(index.symbols) < len(text) / 10
 
 

@@ -403,3 +403,169 @@ def test_a_text_of_one_word_is_sent_once(spark):
     want = brute_repeats(rows, 50)
     assert covered(run_index.run_index_dedup(make(spark, rows)).collect()) == want
     assert covered(doubling.substring_dedup(make(spark, rows)).collect()) == want
+
+
+def brute_url_features(url):
+    """Counts of the marked n-grams of host and path, by bucket, and scaled to length 1, in plain integers."""
+    import math
+
+    u = re.sub(r"[?#].*$", "", re.sub(r"^[a-z][a-z0-9+.-]*://", "", (url or "").strip().lower()))
+    host = u.split("/", 1)[0]
+    out, m64 = {}, (1 << 64) - 1
+
+    def mix(x):
+        x ^= x >> 30
+        x = x * 0xBF58476D1CE4E5B9 & m64
+        x ^= x >> 27
+        x = x * 0x94D049BB133111EB & m64
+        return x ^ (x >> 31)
+
+    for text, seed in ((host, 11), (u[len(host) :], 23)):
+        marked, part = b"\x01" + text.encode() + b"\x01", {}
+        for n in urls.SIZES:
+            for i in range(len(marked) - n + 1):
+                h = seed
+                for c in marked[i : i + n]:
+                    h = (h * 1_000_003 + c) & m64
+                k = mix((h + n - 1) & m64) % urls.BUCKETS
+                part[k] = part.get(k, 0) + 1
+        for k, v in part.items():
+            out[k] = out.get(k, 0) + math.sqrt(v / sum(part.values()))
+    return out
+
+
+def test_url_scores_by_brute_force(spark):
+    import math
+
+    rows = [(0, "HTTPS://M.Casino-Win.example.com/de/1910?utm=feed"), (1, "ththat.example.net/es/9490#top"), (2, "http://a"), (3, "http://ab/é/ü"), (4, "ftp://x.y/" + "long/" * 500), (5, " http://b.c/d ")]
+    seed = spark.createDataFrame(urls.seed_rows(), "url string, label int")
+    w = urls.train(seed)
+    got = {r.page_id: r.score for r in urls.url_filter(spark.createDataFrame(rows, "page_id bigint, url string"), seed).collect()}
+    for i, u in rows:
+        z = sum(float(w[k]) * v for k, v in brute_url_features(u).items()) + float(w[-1])
+        assert abs(got[i] - 1 / (1 + math.exp(-z))) < 1e-5
+    # The fit is at rest: the gradient of the weighted loss on the built-in table, computed one address at a time, is near nothing.
+    table = urls.seed_rows()
+    share = sum(y for _, y in table) / len(table)
+    slope = {}
+    for u, y in table:
+        f = brute_url_features(u)
+        p = 1 / (1 + math.exp(-sum(float(w[k]) * v for k, v in f.items()) - float(w[-1])))
+        for k, v in f.items():
+            slope[k] = slope.get(k, 0) + (p - y) * v * (0.5 / share if y else 0.5 / (1 - share)) / len(table)
+    assert max(abs(g + 1e-4 * float(w[k])) for k, g in slope.items()) < 2e-3
+
+
+def test_bad_hosts_of_the_pages_rank_first(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    got = urls.url_filter(pages).select("url", "score").collect()
+    bad = [r.score for r in got if re.search("casino|free-bets|cheap|replica|payday|xxx", r.url)]
+    good = [r.score for r in got if not re.search("[a-z]-[a-z]", r.url)]
+    assert bad and min(bad) > max(good)
+
+
+def test_labelled_urls_from_files(spark, tmp_path):
+    rows = spark.createDataFrame(urls.seed_rows()[:40], "url string, label int")
+    rows.write.parquet(str(tmp_path / "p"))
+    rows.coalesce(1).write.option("header", True).csv(str(tmp_path / "c.csv"))
+    assert urls.labelled_urls(spark, str(tmp_path / "p")).count() == urls.labelled_urls(spark, str(tmp_path / "c.csv")).count() == 40
+
+
+def test_run_index_counts_by_backward_search():
+    import numpy as np
+
+    rng = np.random.default_rng(2)
+    t = np.r_[np.tile(rng.integers(0, 3, 12), 6), rng.integers(0, 3, 30), 5]
+    index = run_index.RunIndex.build(t)
+    for _ in range(60):
+        i, n = int(rng.integers(0, len(t) - 8)), int(rng.integers(1, 8))
+        p = t[i : i + n] if rng.random() < 0.7 else rng.integers(0, 4, n)
+        assert index.count(p) == sum((t[k : k + n] == p).all() for k in range(len(t) - n + 1))
+    sa, _ = run_index.suffix_array(t)
+    where = np.empty(len(t), int)
+    where[sa] = np.arange(len(t))
+    for ps, above, below, up in index.stream(block=7):
+        for p, a, b, u in zip(ps, above, below, up):
+            same = lambda q: next((k for k in range(len(t)) if max(p, q) + k >= len(t) or t[p + k] != t[q + k]), 0)
+            assert a == (same(sa[where[p] - 1]) if where[p] else 0) and (not a or u == sa[where[p] - 1])
+            assert b == (same(sa[where[p] + 1]) if where[p] + 1 < len(t) else 0)
+
+
+def test_chain_takes_more_categories_and_unknown_labels(spark):
+    rng = random.Random(6)
+    bad, worse = ["vile", "rotten", "foul"], ["threat", "harm"]
+    rows, labels = [], []
+    for i in range(300):
+        w = [f"n{rng.randrange(200)}" for _ in range(30)]
+        toxic, threat = i % 3 == 0, i % 6 == 0
+        w += [rng.choice(bad)] * toxic + [rng.choice(worse)] * threat
+        rng.shuffle(w)
+        rows.append((i, " ".join(w), "s"))
+        labels.append((i, None if i % 5 == 1 else int(threat), int(toxic)))
+    docs = make(spark, rows)
+    own = spark.createDataFrame(labels, "doc_id bigint, threat int, toxic int")
+    got = {r.doc_id: r for r in toxicity.toxicity(docs, own, categories=("threat", "toxic")).collect()}
+    assert sum(got[i].toxic == (i % 3 == 0) for i in got) > 290 and sum((got[i].p_threat > 0.5) == (i % 6 == 0) for i in got) > 285
+
+
+def brute_toxicity(rows, chain):
+    """Presence of cues and the chain of models, one document and one word at a time."""
+    import math
+
+    from arrank.llm import kernels as K
+
+    out = {}
+    vocabulary = chain.vocabulary.tolist()
+    for i, t, _ in rows:
+        have = set()
+        for w in re.findall(r"[a-z0-9\x80-\U0010ffff]+", (t or "").lower()):
+            import numpy as np
+
+            raw = np.frombuffer(w.encode(), np.uint8)
+            have.add(K.hash_one(w))
+            have.add(int(K.prefix_hashes(raw, np.array([0]), np.array([len(raw)]), toxicity.BEGINNING)[0]))
+        x = [float(v in have) for v in vocabulary]
+        for w in chain.weights:
+            x.append(1 / (1 + math.exp(-sum(float(a) * b for a, b in zip(w[:-1], x)) - float(w[-1]))))
+        out[i] = x[len(vocabulary) :]
+    return out
+
+
+def test_toxicity_by_brute_force(spark, corpus):
+    docs = make(spark, [r for r in corpus if r[0] is not None])
+    labels = spark.createDataFrame([(i, i % 2, int(i % 3 == 0)) for i in range(40)], "doc_id bigint, quality int, toxic int")
+    chain = toxicity.train_chain(docs, labels)
+    want = brute_toxicity([r for r in corpus if r[0] is not None], chain)
+    for r in toxicity.toxicity(docs, labels, chain=chain).collect():
+        assert max(abs(a - b) for a, b in zip(want[r.doc_id], (r.p_quality, r.p_toxic))) < 1e-4
+
+
+def test_neighbour_quality_by_brute_force(spark):
+    """Every step again with dense matrices: counts of all documents, the space, cosines and votes."""
+    import numpy as np
+
+    rng = random.Random(4)
+    rows = [(i, " ".join(rng.choice(("alpha", "beta", "gamma", "delta") if i % 2 else ("one", "two", "three", "four", "five")) + str(rng.randrange(9)) for _ in range(rng.randrange(5, 40))), "s") for i in range(80)]
+    docs, labels = make(spark, rows), spark.createDataFrame([(i, i % 2) for i in range(0, 60)], "doc_id bigint, quality int")
+    from arrank.llm import kernels as K
+    import pyarrow as pa
+
+    space = neighbours.fit_space(docs, labels, n_terms=4096, dimensions=80)
+    buf, offs = K.utf8(pa.array([t for _, t, _ in rows]))
+    r, b, c = neighbours.terms(buf, offs, 4096)
+    counts = np.zeros((80, 4096))
+    counts[r, b] = c
+    idf = np.log(81 / ((counts > 0).sum(0) + 1)) + 0.05
+    assert np.allclose(idf, space.idf)
+    # With as many dimensions as labelled documents the space holds their span whole, so that cosines there are those of the terms.
+    x = np.log1p(counts) * idf
+    basis = np.linalg.svd(x[:60] / np.linalg.norm(x[:60], axis=1, keepdims=True), full_matrices=False)[2][:60]
+    y = x @ basis.T
+    y /= np.linalg.norm(y, axis=1, keepdims=True)
+    cosine = y @ y[:60].T
+    got = {q.doc_id: q.score for q in neighbours.neighbour_quality(docs, labels, space=space).collect()}
+    for i in range(80):
+        last = np.sort(cosine[i])[-15]
+        use = (cosine[i] >= last - 1e-6) & (cosine[i] > 0)
+        want = (cosine[i][use] * (np.arange(60)[use] % 2)).sum() / cosine[i][use].sum()
+        assert abs(got[i] - want) < 0.02
