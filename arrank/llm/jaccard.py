@@ -138,11 +138,11 @@ def shared_grams(docs: DataFrame, gram: int, threshold: float) -> DataFrame:
 def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
     """Pairs (a, b, overlap, n_a, n_b) of different sets, each named by its lowest doc_id, and members (doc_id, rep, n) of the sets that could match any."""
     parts = partitions(docs.sparkSession)
-    kept = cut(shared_grams(docs, gram, threshold))
+    kept = shared_grams(docs, gram, threshold)
     # A set that holds an unshared n-gram is no other document's.
     same = Window.partitionBy("n", "f1", "f2", F.when(F.col("whole"), F.lit(-1)).otherwise(F.col("doc_id")))
-    members = cut(kept.select("doc_id", "n", F.min("doc_id").over(same).alias("rep")))
-    sets = kept.select("doc_id", "n", "grams", "levels").join(members.where("doc_id = rep").select("doc_id"), "doc_id", "left_semi")
+    kept = cut(kept.withColumn("rep", F.min("doc_id").over(same)).select("doc_id", "n", "rep", "grams", "levels"))
+    members, sets = kept.select("doc_id", "n", "rep"), kept.where("doc_id = rep").select("doc_id", "n", "grams", "levels")
 
     def prefixes(batches):
         for b in batches:
@@ -220,7 +220,7 @@ def join_sets(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD) -
     candidates = cut(near.distinct())
     # Pairs are compared where the lowest partner of their first document says, so that a group of copies meets in one place.
     lowest = candidates.select(F.col("b").alias("a"), F.col("a").alias("low")).groupBy("a").agg(F.min("low").alias("low"))
-    placed = candidates.join(lowest, "a", "left").select(F.coalesce("low", "a").alias("place"), "a", "b")
+    placed = candidates.hint("merge").join(lowest, "a", "left").select(F.coalesce("low", "a").alias("place"), "a", "b")
     each = placed.select("place", F.explode(F.array(F.struct(F.col("a").alias("doc_id"), F.lit(True).alias("leads")), F.struct(F.col("b").alias("doc_id"), F.lit(False).alias("leads")))).alias("d"))
     wanted = each.groupBy("place", F.col("d.doc_id").alias("doc_id")).agg(F.max("d.leads").alias("leads"))
     rows = wanted.join(sets.hint("merge"), "doc_id").select("place", "doc_id", "leads", "n", "grams", "levels")
@@ -307,9 +307,10 @@ def jaccard_join(docs: DataFrame, gram: int = GRAM, threshold: float = THRESHOLD
     pairs, members = join_sets(docs, gram, threshold)
     pairs = cut(pairs)
     one, two = (members.select(F.col("rep").alias(k), F.col("doc_id").alias(f"doc_{k}")) for k in "ab")
-    across = pairs.join(one, "a").join(two, "b").select("doc_a", "doc_b", "overlap", (F.col("n_a") + F.col("n_b") - F.col("overlap")).alias("all"))
-    many = members.join(members.groupBy("rep").agg(F.count("*").alias("c")).where("c > 1").select("rep"), "rep", "left_semi")
-    within = many.select("rep", F.col("doc_id").alias("doc_a"), "n").join(many.select("rep", F.col("doc_id").alias("doc_b")), "rep").where("doc_a < doc_b").select("doc_a", "doc_b", F.col("n").alias("overlap"), F.col("n").alias("all"))
+    # Both sides of each join grow with the input: the same plan at every size.
+    across = pairs.hint("merge").join(one, "a").hint("merge").join(two, "b").select("doc_a", "doc_b", "overlap", (F.col("n_a") + F.col("n_b") - F.col("overlap")).alias("all"))
+    many = members.hint("merge").join(members.groupBy("rep").agg(F.count("*").alias("c")).where("c > 1").select("rep"), "rep", "left_semi")
+    within = many.select("rep", F.col("doc_id").alias("doc_a"), "n").hint("merge").join(many.select("rep", F.col("doc_id").alias("doc_b")), "rep").where("doc_a < doc_b").select("doc_a", "doc_b", F.col("n").alias("overlap"), F.col("n").alias("all"))
     return across.unionByName(within).select(F.least("doc_a", "doc_b").alias("doc_a"), F.greatest("doc_a", "doc_b").alias("doc_b"), "overlap", (F.col("overlap") / F.col("all")).alias("jaccard"))
 
 
