@@ -69,3 +69,45 @@ def test_stages(spark, tmp_path):
 def test_run_is_the_stages_in_turn(spark, small):
     got = corpus_pipeline.run(spark, small)
     assert got.count() > 100 and [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "ngram_jaccard", "suffix_array_dedup", "decontamination", "packing"]
+
+
+def test_stages_on_odd_rows(spark, tmp_path):
+    """Empty tables, rows that repeat, columns with clashing names and a very long text."""
+    from pyspark.sql import functions as F
+
+    d = str(tmp_path)
+    fixture(spark, d)
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    long = make(spark, [(500, " ".join(f"z{i % 977}q{i % 1009}" for i in range(60_000)), "src0")])
+    odd = docs.unionByName(docs.where("doc_id IN (1, 2) OR doc_id IS NULL")).unionByName(long)
+    for c in ("label", "extra", "spans", "place", "levels", "rep", "__x", "part"):
+        odd = odd.withColumn(c, F.lit("kept"))
+    for k, (name, stage) in enumerate(corpus_pipeline.STAGES):
+        assert stage(spark, odd.limit(0), d).count() == 0
+        out = stage(spark, odd, d)
+        if k == 4:
+            rows = out.where("doc_id = 500").collect()
+            assert sum(r.length for r in rows) == 60_001 and out.where("doc_id = 1").count() == 2
+            break
+        assert out.columns == odd.columns
+        got = out.groupBy("doc_id").agg(F.count("*").alias("n"), F.min("label").alias("label")).collect()
+        times = {r.doc_id: r.n for r in got}
+        assert times[1] == times[2] == 2 and times[None] == 2 and times[500] == 1 and all(r.label == "kept" for r in got)
+        assert stage(spark, odd.where("doc_id IS NULL"), d).count() == 2
+
+
+def test_run_leaves_only_its_result(spark, tmp_path):
+    import os
+
+    from arrank.llm.common import shared_folder
+
+    d = str(tmp_path)
+    fixture(spark, d)
+    own = set(os.listdir(shared_folder(spark).removeprefix("file:")))
+    got = corpus_pipeline.run(spark, d)
+    assert got.count() > 0
+    new = set(os.listdir(shared_folder(spark).removeprefix("file:"))) - own
+    assert len(new) == 1 and os.listdir(f"{shared_folder(spark).removeprefix('file:')}/{new.pop()}") == ["packing"]
+    for name in ("documents", "labels", "benchmark"):
+        spark.read.parquet(f"{d}/{name}.parquet").limit(0).write.mode("overwrite").parquet(f"{d}/none/{name}.parquet")
+    assert corpus_pipeline.run(spark, f"{d}/none").count() == 0
