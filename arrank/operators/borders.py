@@ -33,6 +33,16 @@ def equi_angle(spec: RankSpec, inner: int) -> list[G.X]:
     return [*out, hi]
 
 
+#: Abscissas of zero weights: by the first attribute alone, by the second alone. Ties go to the lower id there as anywhere.
+LIMITS: list[G.X] = [(0, 1), (1, 0)]
+
+
+def middle(lo: G.X, hi: G.X, bits: int) -> G.X | None:
+    """A border at the middle angle between two, geometrically where they are far apart; none if there is no room."""
+    u, v = G.as_float(lo), G.as_float(hi)
+    return G.simplest(math.sqrt(u * v) if u > 0 and v > 4 * u else (u + v) / 2, lo, hi, bits)
+
+
 def kth(lines: DataFrame, xs: list[G.X], k: int) -> DataFrame:
     """border_id, rank, tuple_id, a, b: the k lowest lines at each border. One pass for all borders; each task sends k rows a border at most."""
 
@@ -149,6 +159,54 @@ def v_optimal(counts: list[int], strips: int) -> list[int]:
     return out[::-1]
 
 
+def placement_borders(survivors: DataFrame, strips: list, spec: RankSpec, method: str, v_max: int, buckets: int) -> list[G.X]:
+    """Borders from a histogram of the survivors' crossings over ``buckets`` strips of equal angle (on the normalised scale).
+
+    equi_width keeps as many buckets, of equal angle, as strips of v_max crossings would take; equi_depth merges
+    buckets up to v_max; min_max and v_opt cut for that many strips. Each strip's crossings are counted in its own
+    group; only counts leave it.
+    """
+    lo, hi = frame(spec)
+    one, two = spec.attributes
+    scale, ends = one.range / two.range, {s.strip_id: (s.lo, s.hi) for s in strips}
+
+    def count(key, pdf):
+        import pandas as pd
+
+        a, b = (pdf[c].to_numpy(np.int64) for c in ("a", "b"))
+        i, j = G.crossings(a, b, *ends[key[0]])
+        x = G.crossing_x(a.astype(float), b.astype(float), i, j)
+        at, n = np.unique(np.minimum((np.arctan(x / scale) / (math.pi / 2) * buckets).astype(np.int64), buckets - 1), return_counts=True)
+        return pd.DataFrame({"bucket": at, "n": n})
+
+    counts = [0] * buckets
+    for r in survivors.groupBy("strip_id").applyInPandas(count, "bucket bigint, n bigint").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
+        counts[r["bucket"]] = r["n"]
+    strips_wanted = min(buckets, max(1, -(-sum(counts) // v_max)))
+    if method == "equi_width":
+        last = [(i + 1) * buckets // strips_wanted - 1 for i in range(strips_wanted)]
+    elif method == "equi_depth":
+        last, total = [], 0
+        for i, c in enumerate(counts):
+            if total and total + c > v_max:
+                last.append(i - 1)
+                total = 0
+            total += c
+        last.append(buckets - 1)
+    elif method == "min_max":
+        last = min_max(counts, strips_wanted)
+    elif method == "v_opt":
+        last = v_optimal(counts, strips_wanted)
+    else:
+        raise ValueError(f"placement {method!r}")
+    out, bits = [lo], fraction_bits(spec)
+    for i in last[:-1]:
+        at = G.simplest(math.tan((i + 1) / buckets * math.pi / 2) * scale, out[-1], hi, bits)
+        if at:
+            out.append(at)
+    return [*out, hi]
+
+
 #: Best vertices per strip reported for buffers up to so many tuples: for one plane, for strips.
 RECOMMENDED = [(100_000, 100, 500), (500_000, 200, 1000), (1_000_000, 500, 1000), (2_000_000, 500, 5000)]
 

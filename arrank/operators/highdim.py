@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 from functools import reduce
 
@@ -24,55 +25,70 @@ class PairIndex:
     spec: RankSpec
     points: DataFrame
     pairs: list[tuple[int, ...]]
-    indexes: list[Index | None]
+    indexes: list[Index | DataFrame]
     cap: int
+    n: int
 
     def lists(self, queries: DataFrame, depth: int) -> DataFrame:
-        """query_id, pair, pos, tuple_id, part: the best ``depth`` of each pair by its part of the score."""
+        """query_id, pair, pos, tuple_id, part: the best ``depth`` of each pair by its part of the score. A single attribute has one order for all queries, kept as a table of ``cap`` rows."""
         out = []
         for n, (pair, index) in enumerate(zip(self.pairs, self.indexes)):
+            if isinstance(index, DataFrame):
+                both = index.where(F.col("pos") <= depth).crossJoin(F.broadcast(queries.select("query_id", F.col(f"w{pair[0] + 1}").alias("w"))))
+                out.append(both.select("query_id", F.lit(n).alias("pair"), "pos", "tuple_id", (F.col("w") * F.col("x")).alias("part")))
+                continue
             asked = queries.select("query_id", *(F.col(f"w{p + 1}").alias(f"w{i + 1}") for i, p in enumerate(pair)), F.lit(depth).alias("k"))
-            own = self.points.select("tuple_id", *(F.col(f"x{p + 1}").alias(f"x{i + 1}") for i, p in enumerate(pair)))
-            got = index.lookup(asked) if index else topk.scan_many(own, asked)
-            out.append(got.select("query_id", F.lit(n).alias("pair"), F.col("rank").alias("pos"), "tuple_id", F.col("score").alias("part")))
+            out.append(index.lookup(asked).select("query_id", F.lit(n).alias("pair"), F.col("rank").alias("pos"), "tuple_id", F.col("score").alias("part")))
         return reduce(DataFrame.unionByName, out)
 
 
-def pair_index(points: DataFrame, spec: RankSpec, cap: int = 200, **options) -> PairIndex:
-    """Each pair has lists of its own cap: the threshold rule may need to go far deeper than k."""
-    pairs = plan_pairs(len(spec.attributes))
-    indexes: list[Index | None] = []
+def depth_needed(n: int, k: int, lists: int) -> int:
+    """About how deep the merge of so many uncorrelated lists of n tuples goes for k answers: n^((l - 1) / l) * k^(1 / l) is the order, and a little over half of it was enough in all runs."""
+    return math.ceil(0.55 * n ** ((lists - 1) / lists) * k ** (1 / lists))
+
+
+def pair_index(points: DataFrame, spec: RankSpec, cap: int | None = None, k: int = 5, **options) -> PairIndex:
+    """Each pair has lists of its own cap: the threshold rule may need to go far deeper than k, and the deeper the more tuples there are.
+
+    The cap is by default the depth that uncorrelated lists need for k answers. A deep list has long strips: v_max
+    grows with the square of the cap, to about as many crossings as a strip of that many lines has anyway.
+    """
+    pairs, n = plan_pairs(len(spec.attributes)), points.count()
+    cap = cap or max(40, min(n, depth_needed(n, k, len(pairs))))
+    options = {"v_max": max(1000, cap * cap // 20), **options}
+    indexes: list[Index | DataFrame] = []
     for pair in pairs:
+        own = points.select("tuple_id", *(F.col(f"x{p + 1}").alias(f"x{i + 1}") for i, p in enumerate(pair)))
         if len(pair) == 1:
-            indexes.append(None)
+            best = own.select("tuple_id", F.col("x1").alias("x")).orderBy(F.desc("x"), "tuple_id").limit(cap)
+            indexes.append(cut(best.withColumn("pos", F.row_number().over(Window.orderBy(F.desc("x"), "tuple_id")).cast("bigint"))))
             continue
-        own = points.select("tuple_id", *(F.col(f"x{p + 1}").alias(f"x{i + 1}") for i, p in enumerate(pair)))
         indexes.append(build(own, RankSpec("tuple_id", tuple(spec.attributes[p] for p in pair)), cap=cap, **options))
-    return PairIndex(spec, points, pairs, indexes, cap)
+    return PairIndex(spec, points, pairs, indexes, cap, n)
 
 
-def threshold_topk(index: PairIndex, queries: DataFrame, depth: int = 40) -> tuple[DataFrame, DataFrame]:
+def threshold_topk(index: PairIndex, queries: DataFrame, depth: int | None = None) -> tuple[DataFrame, DataFrame]:
     """Answers (query_id, rank, tuple_id, score) and how they came about (query_id, depth, sorted_accesses, random_accesses, exhausted).
 
     Round by round the lists are read to twice the depth. A query stops when its k-th total is above the sum of the
     lists' last parts: no unseen tuple can reach that. Lists that end at the cap are exhausted; then the tuples
-    that reach the k-th total so far are found by one filtered pass.
+    that reach the k-th total so far are found by one filtered pass. Weights must be above zero.
     """
-    spark = queries.sparkSession
     weights, names = topk.query_weights(queries), index.spec.names
     open_, answers, notes = queries, [], []
-    n_rows = index.points.count()
+    depth = depth or max(40, index.cap // 2)
     while True:
         depth = min(depth, index.cap)
         lists = cut(index.lists(open_, depth))
         seen = lists.select("query_id", "tuple_id").distinct()
-        # Random access: full vectors of the few tuples seen.
-        total = seen.join(open_, "query_id").join(index.points, "tuple_id").select("query_id", "k", "tuple_id", score(weights, names).alias("score"))
-        best = topk.ranked(total)
+        # Random access: full vectors of the few tuples seen. Their table's size is known, so the planner broadcasts it while it is small.
+        total = index.points.join(seen.join(F.broadcast(open_), "query_id"), "tuple_id").select("query_id", "k", "tuple_id", score(weights, names).alias("score"))
+        best = cut(topk.ranked(total))
         kth = best.groupBy("query_id").agg(F.min("score").alias("kth"), F.count("*").alias("n"))
         last = lists.groupBy("query_id", "pair").agg(F.min("part").alias("part"), F.count("*").alias("m")).groupBy("query_id").agg(F.sum("part").alias("bound"), F.min("m").alias("m"))
         cost = lists.groupBy("query_id").agg(F.count("*").alias("sorted_accesses"), F.count_distinct("tuple_id").alias("random_accesses"))
-        state = cut(open_.join(kth, "query_id").join(last, "query_id").join(cost, "query_id").withColumn("done", ((F.col("n") >= F.col("k")) & (F.col("kth") > F.col("bound"))) | (F.col("m") >= n_rows)).withColumn("depth", F.lit(depth)))
+        rule = ((F.col("n") >= F.col("k")) & (F.col("kth") > F.col("bound"))) | (F.col("m") >= index.n)
+        state = cut(open_.join(kth, "query_id").join(last, "query_id").join(cost, "query_id").withColumn("done", rule).withColumn("depth", F.lit(depth)))
         final = depth >= index.cap
         closed = state.where("done")
         answers.append(best.join(F.broadcast(closed.select("query_id")), "query_id", "left_semi"))

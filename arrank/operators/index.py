@@ -1,13 +1,15 @@
 """Rank-run indexes: one arrangement of all survivors (plane), or one for each strip (strip).
 
-Building takes two narrow passes over the tuples (K best at a few seed borders, then the pruning test) and
-one group per seed strip over the few survivors, which are split further until each strip has at most v_max
-crossings. The index is a set of small tables; many queries are answered by one join.
+Building takes narrow passes over the tuples (K best at a few seed borders, then the pruning test, again for
+strips in which too many survive) and one group per seed strip over the few survivors, which are split further
+until each strip has at most v_max crossings. The index is one small table; many queries are answered by one join.
+Its rows are, by kind: strip (of a plane the whole frame), line (survivors), run, border (the strips that prune for a
+plane) and limit (the best by either attribute alone).
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from fractions import Fraction
 
 import numpy as np
@@ -15,11 +17,11 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from arrank.functions.dual import collapse, to_lines
-from arrank.functions.spec import RankSpec, score
+from arrank.functions.dual import to_lines
+from arrank.functions.spec import RankSpec
 from arrank.operators import kernel as G
 from arrank.operators import pruning, topk
-from arrank.operators.borders import equi_angle, fraction_bits
+from arrank.operators.borders import equi_angle, fraction_bits, placement_borders
 from arrank.sources.store import cut
 
 SCHEMA = (
@@ -74,6 +76,8 @@ class Index:
     kind: str
     parts: DataFrame
     points: DataFrame
+    options: dict = field(default_factory=dict)
+    _strips: list | None = None
 
     def part(self, kind: str) -> DataFrame:
         return self.parts.where(F.col("kind") == kind)
@@ -90,14 +94,26 @@ class Index:
     def runs(self) -> DataFrame:
         return self.part("run").select("strip_id", "tuple_id", "a", "b", "rank", "x_from", "x_to")
 
+    def strip_rows(self) -> list:
+        """The strips from left to right, collected once: a few dozen, or thousands at most."""
+        if self._strips is None:
+            self._strips = sorted(self.strips.collect(), key=lambda r: (r.x_from, r.x_to))
+        return self._strips
+
+    def pruning_strips(self) -> list:
+        """The strips whose borders prune: a strip index's own, or those kept with a plane."""
+        if self.kind == "strip":
+            return self.strip_rows()
+        return sorted(self.part("border").collect(), key=lambda r: (r.x_from, r.x_to))
+
     def route(self, queries: DataFrame) -> DataFrame:
-        """queries with the strip of each: the comparison w2 / w1 with borders is exact. Abscissas beyond the frame go to the strips at its ends."""
-        d = lambda c: F.col(c).cast("decimal(19,0)")
-        ends = Window.orderBy("x_from")
-        strips = self.strips.withColumn("n", F.row_number().over(ends)).withColumn("last", F.lead("n").over(ends).isNull())
-        right = (F.col("n") == 1) | (d("w2") * d("lo_den") >= d("lo_num") * d("w1"))
-        left = F.col("last") | (d("w2") * d("hi_den") < d("hi_num") * d("w1"))
-        return queries.join(F.broadcast(strips.select("strip_id", "n", "last", "lo_num", "lo_den", "hi_num", "hi_den")), right & left).select(*queries.columns, "strip_id")
+        """queries with the strip of each: the number of borders not right of w2 / w1, compared exactly. Abscissas beyond the frame go to the strips at its ends."""
+        rows = self.strip_rows()
+        d = lambda c: c.cast("decimal(19,0)")
+        inner = F.array(*(F.struct(F.lit(r.lo_num).cast("bigint").alias("num"), F.lit(r.lo_den).cast("bigint").alias("den")) for r in rows[1:])) if len(rows) > 1 else None
+        ids = F.array(*(F.lit(r.strip_id).cast("bigint") for r in rows))
+        left = F.size(F.filter(inner, lambda b: d(F.col("w2")) * d(b["den"]) >= d(b["num"]) * d(F.col("w1")))) if len(rows) > 1 else F.lit(0)
+        return queries.withColumn("strip_id", F.element_at(ids, left + 1))
 
     def check_k(self, queries: DataFrame) -> None:
         most = queries.agg(F.max("k")).first()[0]
@@ -109,18 +125,22 @@ class Index:
 
         A join of the queries with the runs of their strips gives the tuples that can be meant; their exact
         scores settle rank and ties. Queries with a zero weight rank by one attribute, where ties are broken
-        by id across any number of lines: they are answered from the tuples.
+        by id across any number of lines: the index keeps the best by each. One weight must be above zero.
         """
         self.check_k(queries)
         one, two = self.spec.attributes
-        routed = self.route(queries.where("w1 > 0 and w2 > 0")).withColumn("x", F.col("w2") / F.col("w1"))
-        ends = self.strips.agg(F.min("x_from").alias("first"), F.max("x_to").alias("end"))
-        routed = routed.crossJoin(F.broadcast(ends)).withColumn("x", F.least(F.greatest("x", "first"), "end"))
-        runs = self.runs.withColumnRenamed("strip_id", "run_strip").withColumnRenamed("rank", "run_rank")
+        rows = self.strip_rows()
+        ends = min(r.x_from for r in rows), max(r.x_to for r in rows)
+        routed = self.route(queries).withColumn("x", F.least(F.greatest(F.col("w2") / F.nullif(F.col("w1"), F.lit(0)), F.lit(ends[0])), F.lit(ends[1])))
+        # Zero weights: strips -1 and -2 are the limits' places.
+        routed = routed.withColumn("strip_id", F.when(F.col("w2") <= 0, -1).when(F.col("w1") <= 0, -2).otherwise(F.col("strip_id")).cast("bigint")).withColumn("x", F.when(F.col("strip_id") < 0, 0.0).otherwise(F.col("x")))
+        runs = self.parts.where(F.col("kind").isin("run", "limit")).select(F.col("strip_id").alias("run_strip"), "tuple_id", "a", "b", F.col("rank").alias("run_rank"), "x_from", "x_to")
         hit = routed.join(runs, (F.col("strip_id") == F.col("run_strip")) & F.col("x").between(F.col("x_from"), F.col("x_to")) & (F.col("run_rank") <= F.col("k")))
-        hit = hit.select("query_id", "k", "tuple_id", ((F.lit(one.hi) - F.col("b")) * F.col("w1") + (F.lit(two.hi) - F.col("a")) * F.col("w2")).alias("score")).distinct()
-        flat = queries.where("w1 <= 0 or w2 <= 0")
-        return topk.ranked(hit.unionByName(self.points.crossJoin(F.broadcast(flat)).select("query_id", "k", "tuple_id", score(topk.query_weights(flat), ["x1", "x2"]).alias("score"))))
+        hit = hit.select("query_id", "k", "tuple_id", ((F.lit(one.hi) - F.col("b")) * F.col("w1") + (F.lit(two.hi) - F.col("a")) * F.col("w2")).alias("score"))
+        # A tuple may come by two runs that meet at the abscissa: both get one rank, and one goes, without another exchange.
+        order = Window.partitionBy("query_id").orderBy(F.desc("score"), "tuple_id")
+        ranked = hit.withColumn("rank", F.dense_rank().over(order).cast("bigint")).where(F.col("rank") <= F.col("k"))
+        return ranked.select("query_id", "rank", "tuple_id", "score").dropDuplicates(["query_id", "rank"])
 
     def shoot(self, queries: DataFrame) -> DataFrame:
         """query_id, rank, tuple_id, steps: the walk through the half-edge plane of each query's strip; steps counts edges looked at."""
@@ -150,44 +170,76 @@ class Index:
         return keyed.join(F.broadcast(results), "tuple_id")
 
 
-def build(points: DataFrame, spec: RankSpec, cap: int = 20, v_max: int = 1000, kind: str = "strip", inner: int = 7, cap_slope: bool = False, crowd: int = 3000, plane_limit: int = 5000) -> Index:
-    """An index over points (tuple_id, x1, x2) for all queries of k <= cap. ``inner`` seed borders start the placement."""
+def _number(rows, kind: str) -> list[tuple]:
+    return [tuple({"kind": kind, **r}.get(c) for c in COLUMNS) for r in rows]
+
+
+#: Rows of a seed strip that one task takes on; strips in which more survive are split before.
+CROWD = 3000
+
+
+def build(
+    points: DataFrame, spec: RankSpec, cap: int = 20, v_max: int = 1000, kind: str = "strip", inner: int = 7, cap_slope: bool = False, crowd: int = CROWD, plane_limit: int = 5000,
+    placement: str = "half_split", buckets: int = 256,
+) -> Index:
+    """An index over points (tuple_id, x1, x2) for all queries of k <= cap.
+
+    ``inner`` seed borders at equal angles start the placement; a seed strip in which more than ``crowd`` lines survive
+    is split at its middle angle until none does, so that no task gets more, however large the buffer is (but where a
+    strip has no room left). placement says how borders go on from there: 'half_split' at the median crossing, until
+    each strip has at most v_max; 'full' the same from one strip of all tuples, for buffers of ``crowd`` tuples at
+    most; 'equi_width', 'equi_depth', 'min_max' and 'v_opt' from a histogram of the crossings over ``buckets`` equal
+    angles, cut for strips of v_max crossings (see borders.placement_borders).
+    """
+    options = {"v_max": v_max, "inner": inner, "cap_slope": cap_slope, "crowd": crowd, "plane_limit": plane_limit, "placement": placement, "buckets": buckets}
     lines = to_lines(points, spec)
-    one, two = spec.attributes
-    xs = equi_angle(spec, inner)
-    found = pruning.seeds(lines, xs, cap, cap_slope, float(two.range))
-    alive = _capped(pruning.by_strip(lines, found), cap)
+    spark = points.sparkSession
+    two = spec.attributes[1]
     bits, slope = fraction_bits(spec), float(two.range)
+    xs = equi_angle(spec, 0 if placement == "full" else inner)
+    found, counts, best = pruning.placed(lines, xs, cap, crowd, bits, cap_slope, slope, 0 if placement == "full" else 24)
+    if placement == "full" and sum(counts.values()) > crowd:
+        raise PlaneTooLarge(f"{sum(counts.values())} lines; placement 'full' arranges the whole buffer")
+    most = v_max
+    if placement not in ("half_split", "full"):
+        xs = placement_borders(pruning.survivors(lines, found, cap), found, spec, placement, v_max, buckets)
+        found, most = pruning.seeds(lines, xs, cap, cap_slope, slope), 1 << 62
     ends = {s.strip_id: (s.lo, s.hi) for s in found}
 
     def solve(key, pdf: pd.DataFrame) -> pd.DataFrame:
         a, b, ids = (pdf[c].to_numpy(np.int64) for c in ("a", "b", "tuple_id"))
         out = []
-        for n, s in enumerate(G.split_until(a, b, ids, *ends[key[0]], cap, v_max, bits, cap_slope, slope, crowd)):
+        for n, s in enumerate(G.split_until(a, b, ids, *ends[key[0]], cap, most, bits, cap_slope, slope, crowd)):
             out.append(_rows(key[0] * 1_000_000 + n, a, b, ids, s, cap))
         return pd.concat(out, ignore_index=True)
 
-    parts = cut(alive.groupBy("strip_id").applyInPandas(solve, SCHEMA))
-    index = Index(spec, cap, "strip", parts, points)
-    if kind == "strip":
-        return index
+    limits = [{"strip_id": -1 - i, "tuple_id": t, "a": a, "b": b, "rank": rank, "x_from": 0.0, "x_to": 0.0} for i, rank, t, a, b in best]
+    parts = cut(pruning.survivors(lines, found, cap).groupBy("strip_id").applyInPandas(solve, SCHEMA).unionByName(spark.createDataFrame(_number(limits, "limit"), SCHEMA)))
+    index = Index(spec, cap, "strip", parts, points, options)
+    if not index.strip_rows():  # no tuples at all
+        lo, hi = equi_angle(spec, 0)
+        empty = [{"strip_id": 0, "lo_num": lo[0], "lo_den": lo[1], "hi_num": hi[0], "hi_den": hi[1], "n_lines": 0, "n_vertices": 0, "x_from": G.as_float(lo), "x_to": G.as_float(hi)}]
+        index = Index(spec, cap, "strip", spark.createDataFrame(_number(empty, "strip"), SCHEMA), points, options)
+    return index if kind == "strip" else as_plane(index)
+
+
+def as_plane(index: Index) -> Index:
+    """One arrangement of all survivors of a strip index, whose strips stay with it to prune."""
+    spec, cap, limit = index.spec, index.cap, index.options.get("plane_limit", 5000)
     union = pruning.union(index.survivors)
     n = union.count()
-    if n > plane_limit:
+    if n > limit:
         raise PlaneTooLarge(f"{n} survivors; one task would hold {n * (n - 1) // 2} crossings")
+    lo, hi = equi_angle(spec, 0)
 
     def whole(pdf: pd.DataFrame) -> pd.DataFrame:
         a, b, ids = (pdf[c].to_numpy(np.int64) for c in ("a", "b", "tuple_id"))
-        n, _ = G.count_vertices(a, b, ids, np.arange(len(a)), xs[0], xs[-1])
-        return _rows(0, a, b, ids, G.Strip(xs[0], xs[-1], (np.nan, np.nan), np.arange(len(a)), n, len(a)), cap)
-
-    return Index(spec, cap, "plane", cut(union.groupBy(topk.one_group()).applyInPandas(whole, SCHEMA)), points)
-
+        n, _ = G.count_vertices(a, b, ids, np.arange(len(a)), lo, hi)
+        return _rows(0, a, b, ids, G.Strip(lo, hi, (np.nan, np.nan), np.arange(len(a)), n, len(a)), cap)
 
-def _capped(survivors: DataFrame, cap: int) -> DataFrame:
-    """Of equal lines in a strip those of lowest id; a point with a million tuples stays small."""
-    w = Window.partitionBy("strip_id", "a", "b").orderBy("tuple_id")
-    return survivors.withColumn("n", F.row_number().over(w)).where(F.col("n") <= cap).drop("n")
+    borders = index.part("strip").withColumn("kind", F.lit("border"))
+    new = union.groupBy(topk.one_group()).applyInPandas(whole, SCHEMA) if n else index.part("strip")
+    return Index(spec, cap, "plane", cut(new.unionByName(borders).unionByName(index.part("limit"))), index.points, index.options)
 
 
 def add_border(index: Index, x: G.X) -> Index:
@@ -196,15 +248,15 @@ def add_border(index: Index, x: G.X) -> Index:
     if not hit:
         return index
     r, cap = hit[0], index.cap
-    slope = float(index.spec.attributes[1].range)
+    slope, index_slope = float(index.spec.attributes[1].range), index.options.get("cap_slope", False)
 
     def halves(pdf: pd.DataFrame) -> pd.DataFrame:
         a, b, ids = (pdf[c].to_numpy(np.int64) for c in ("a", "b", "tuple_id"))
         out = []
         for n, (lo, hi) in enumerate((((r.lo_num, r.lo_den), x), (x, (r.hi_num, r.hi_den)))):
-            point, kept = G.survivors_between(a, b, ids, np.arange(len(a)), lo, hi, cap, False, slope)
+            point, kept = G.survivors_between(a, b, ids, np.arange(len(a)), lo, hi, cap, index_slope, slope)
             out.append(_rows(r.strip_id + (n << 40), a, b, ids, G.Strip(lo, hi, point, kept, G.count_vertices(a, b, ids, kept, lo, hi)[0], len(a)), cap))
         return pd.concat(out, ignore_index=True)
 
     new = index.survivors.where(F.col("strip_id") == r.strip_id).drop("strip_id").groupBy(topk.one_group()).applyInPandas(halves, SCHEMA)
-    return Index(index.spec, cap, index.kind, cut(index.parts.where(F.col("strip_id") != r.strip_id).unionByName(new)), index.points)
+    return Index(index.spec, cap, index.kind, cut(index.parts.where((F.col("strip_id") != r.strip_id) | (F.col("kind") == "limit")).unionByName(new)), index.points, index.options)

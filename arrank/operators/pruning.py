@@ -4,11 +4,13 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from arrank.operators import kernel as G
-from arrank.operators.borders import heights_at, kth
+from arrank.operators.borders import LIMITS, heights_at, kth, middle
 
 
 @dataclass(frozen=True)
@@ -22,9 +24,8 @@ class Seed:
     y: float | None
 
 
-def seeds(lines: DataFrame, xs: list[G.X], k: int, cap_slope: bool = False, top_slope: float = float("inf")) -> list[Seed]:
-    """Strips between neighbouring borders. Collects borders * k rows."""
-    y = heights_at(kth(lines, xs, k).collect(), xs, k)
+def between_borders(xs: list[G.X], y: list[float | None], cap_slope: bool = False, top_slope: float = float("inf")) -> list[Seed]:
+    """Strips between neighbouring borders, given the K-th heights at them."""
     out = []
     for i in range(len(xs) - 1):
         point = (None, None) if y[i] is None or y[i + 1] is None else G.pruning_point(xs[i], y[i], xs[i + 1], y[i + 1], cap_slope, top_slope)
@@ -32,6 +33,72 @@ def seeds(lines: DataFrame, xs: list[G.X], k: int, cap_slope: bool = False, top_
     return out
 
 
+def seeds(lines: DataFrame, xs: list[G.X], k: int, cap_slope: bool = False, top_slope: float = float("inf")) -> list[Seed]:
+    """Strips between neighbouring borders. Collects borders * k rows."""
+    return between_borders(xs, heights_at(kth(lines, xs, k).collect(), xs, k), cap_slope, top_slope)
+
+
+def placed(lines: DataFrame, xs: list[G.X], k: int, most: int, bits: int, cap_slope: bool = False, top_slope: float = float("inf"), rounds: int = 24) -> tuple[list[Seed], dict[int, int], list]:
+    """Strips in which at most ``most`` lines survive (of equal ones k), how many do, and the k best by either attribute alone.
+
+    A strip with more is split at its middle angle, as often as it takes; each round is two narrow passes over the
+    tuples, for the new borders and for the new strips. A strip too narrow to be split stays, and after
+    ``rounds`` any does.
+    """
+    y, counts, best = {}, {}, None
+    for turn in range(rounds + 1):
+        new = [x for x in xs if x not in y]
+        found = kth(lines, [*new, *LIMITS] if best is None else new, k).collect()
+        y |= dict(zip(new, heights_at([r for r in found if r.border_id < len(new)], new, k)))
+        if best is None:
+            best = [(int(r.border_id) - len(new), r["rank"], r.tuple_id, r.a, r.b) for r in found if r.border_id >= len(new)]
+        strips = between_borders(xs, [y[x] for x in xs], cap_slope, top_slope)
+        fresh = [s for s in strips if (s.lo, s.hi) not in counts]
+        n = {r[0]: r[1] for r in survivors(lines, fresh, k).groupBy("strip_id").count().collect()}
+        counts |= {(s.lo, s.hi): n.get(s.strip_id, 0) for s in fresh}
+        crowded = [(s, middle(s.lo, s.hi, bits)) for s in strips if counts[s.lo, s.hi] > most]
+        more = [x for _, x in crowded if x]
+        if not more or turn == rounds:
+            return strips, {s.strip_id: counts[s.lo, s.hi] for s in strips}, best
+        xs = sorted({*xs, *more}, key=lambda x: x[0] / x[1])
+
+
+def survivors(lines: DataFrame, strips: list[Seed], cap: int) -> DataFrame:
+    """strip_id, tuple_id, a, b of each strip's survivors, of equal lines ``cap`` of lowest id: each task keeps no more than that, and one small exchange the rest."""
+    points = [(s.strip_id, s.x, s.y) for s in strips]
+
+    def local(batches):
+        held, total = [], 0
+
+        def compact():
+            nonlocal held, total
+            s, a, b, ids = (np.concatenate(c) for c in zip(*held))
+            order = np.lexsort((ids, b, a, s))
+            s, a, b, ids = s[order], a[order], b[order], ids[order]
+            new = np.flatnonzero(np.r_[True, (s[1:] != s[:-1]) | (a[1:] != a[:-1]) | (b[1:] != b[:-1])]) if len(s) else np.empty(0, np.int64)
+            keep = np.arange(len(s)) - np.repeat(new, np.diff(np.r_[new, len(s)])) < cap
+            held, total = [(s[keep], a[keep], b[keep], ids[keep])], int(keep.sum())
+
+        limit = 1 << 18
+        for batch in batches:
+            ids, a, b = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            for sid, x, y in points:
+                rows = np.flatnonzero(G.passes(a, b, x, y)) if x is not None else np.arange(len(a))
+                held.append((np.full(len(rows), sid, np.int64), a[rows], b[rows], ids[rows]))
+                total += len(rows)
+            if total > limit:
+                compact()
+                limit = max(limit, 2 * total)
+        if held:
+            compact()
+            s, a, b, ids = held[0]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in (s, ids, a, b)], names=["strip_id", "tuple_id", "a", "b"])
+
+    own = lines.select("tuple_id", "a", "b").mapInArrow(local, "strip_id bigint, tuple_id bigint, a bigint, b bigint")
+    order = Window.partitionBy("strip_id", "a", "b").orderBy("tuple_id")
+    return own.withColumn("n", F.row_number().over(order)).where(F.col("n") <= cap).drop("n")
+
+
 def seed_frame(lines: DataFrame, strips: list[Seed]) -> DataFrame:
     rows = [(s.strip_id, *s.lo, *s.hi, s.x, s.y) for s in strips]
     return lines.sparkSession.createDataFrame(rows, "strip_id bigint, lo_num bigint, lo_den bigint, hi_num bigint, hi_den bigint, x_i double, y_i double")

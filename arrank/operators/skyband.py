@@ -44,7 +44,8 @@ def compute(points: DataFrame, k: int) -> DataFrame:
 
     schema = "tuple_id bigint, x1 bigint, x2 bigint"
     own = points.select("tuple_id", "x1", "x2")
-    return own.mapInArrow(local, schema).coalesce(1).mapInArrow(local, schema)
+    # An exchange, not coalesce(1): that would pull the scan and the first pass into one task.
+    return own.mapInArrow(local, schema).repartition(1).mapInArrow(local, schema)
 
 
 def dominated_counts(points: DataFrame, k: int) -> DataFrame:

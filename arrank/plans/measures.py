@@ -35,14 +35,14 @@ def skyband_estimate(n: int, k: int, d: int = 2) -> float:
 
 
 def predicted_cost(n: int, k: int, d: int = 2) -> dict[str, float]:
-    """Orders of growth of the direct method in d dimensions on uncorrelated data: survivors, space, query and update."""
-    survivors = k * math.log(max(n, 2)) ** (d - 1)
-    return {"survivors": survivors, "space": survivors**d, "query": survivors ** (d - 1)}
+    """Orders of growth of the direct method in d dimensions on uncorrelated data: survivors, space, and query or update."""
+    survivors = skyband_estimate(n, k, d)
+    return {"survivors": survivors, "space": survivors**d, "query": survivors ** ((d + 1) / 2)}
 
 
 def index_bytes(index: Index) -> DataFrame:
     """kind, n, bytes: rows of the index tables and their width in memory (8 bytes a number)."""
-    width = {"run": 7, "line": 4, "strip": 11}
+    width = {"run": 7, "line": 4, "strip": 11, "border": 11, "limit": 5}
     per = F.create_map(*(F.lit(x) for kv in width.items() for x in kv))
     return index.parts.groupBy("kind").agg(F.count("*").alias("n")).withColumn("bytes", F.col("n") * per[F.col("kind")] * 8)
 
@@ -95,7 +95,7 @@ def timed(what) -> tuple[float, object]:
 
 def timed_cycles(monitor) -> DataFrame:
     """cycle, rebuilt, update_s, query_s of a monitor's cycles so far."""
-    return monitor.spark.createDataFrame(monitor.log, "cycle bigint, rebuilt boolean, update_s double, query_s double")
+    return monitor.report().withColumnsRenamed({"update_seconds": "update_s", "query_seconds": "query_s"}).select("cycle", "rebuilt", "update_s", "query_s")
 
 
 def rebuilds(monitor) -> DataFrame:

@@ -24,6 +24,7 @@ POINTS = {
     "part": f"SELECT p_partkey AS tuple_id, CAST(p_size AS BIGINT) AS x1, {_CENTS.format('p_retailprice')} AS x2 FROM part",
     "supplier": f"SELECT s_suppkey AS tuple_id, {_CENTS.format('s_acctbal')} AS x1, CAST((s_suppkey * 7919) % 1009 AS BIGINT) AS x2 FROM supplier",
     "events": f"SELECT event_id AS tuple_id, {_CENTS.format('value')} AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2 FROM events",
+    "events_drift": f"SELECT event_id AS tuple_id, CAST(round(value * 100) AS BIGINT) * (30 + datediff('day', DATE '2024-01-01', CAST(ts AS DATE))) AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2 FROM events",
     "lineitem": f"SELECT line_id AS tuple_id, {_CENTS.format('l_extendedprice')} AS x1, {_DAY.format('l_shipdate')} AS x2 FROM {_LINE}",
     "lineitem_coarse": f"SELECT line_id AS tuple_id, CAST(l_quantity AS BIGINT) AS x1, {_CENTS.format('l_extendedprice')} AS x2 FROM {_LINE}",
     "lineitem_ties": f"SELECT line_id AS tuple_id, {_CENTS.format('l_discount')} AS x1, {_CENTS.format('l_tax')} AS x2 FROM {_LINE}",
@@ -105,17 +106,38 @@ def window_sql(name: str, n: int, step: int, cycles: int, m: int, k: int) -> str
     WHERE rank <= {k}"""
 
 
-def stream_sql(name: str, n: int, step: int, m: int, k: int) -> str:
-    """As window_sql, but to the end of the stream, where the last window ends."""
-    return f"""{with_points(name)}, {queries_sql(2, m)}, f AS (SELECT min(tuple_id) AS f, max(tuple_id) AS l FROM p),
-    c AS (SELECT unnest(range(1 + greatest(0, (l - f + {step} - {n}) // {step}))) AS cycle FROM f),
-    w AS (SELECT cycle, least(f + cycle * {step} + {n}, l + 1) AS hi FROM c, f)
+def stream_sql(name: str, n: int | str, step: int | str, m: int, k: int) -> str:
+    """As window_sql, but to the end of the stream, where the last window ends. n and step may be expressions of f and l, the first and the last arrival number."""
+    return f"""{with_points(name)}, {queries_sql(2, m)}, f0 AS (SELECT min(tuple_id) AS f, max(tuple_id) AS l FROM p), f AS (SELECT f, l, {n} AS n, {step} AS step FROM f0),
+    c AS (SELECT unnest(range(1 + greatest(0, (l - f + step - n) // step))) AS cycle FROM f),
+    w AS (SELECT cycle, n, least(f + cycle * step + n, l + 1) AS hi FROM c, f)
     SELECT cycle, query_id, rank, tuple_id, score FROM (
         SELECT cycle, query_id, tuple_id, w1 * x1 + w2 * x2 AS score, row_number() OVER (PARTITION BY cycle, query_id ORDER BY w1 * x1 + w2 * x2 DESC, tuple_id) AS rank
-        FROM p, w, q WHERE tuple_id >= hi - {n} AND tuple_id < hi)
+        FROM p, w, q WHERE tuple_id >= hi - n AND tuple_id < hi)
     WHERE rank <= {k}"""
 
 
+def checks_sql(rows: list[tuple[str, str, str, str, int, int, tuple[str, ...]]]) -> str:
+    """label, method, n_answers, checksum of an experiment: rows of label, data, n, step, m, k and the methods that have to agree."""
+    parts = []
+    for label, name, n, step, m, k, methods in rows:
+        values = ", ".join(f"('{x}')" for x in methods)
+        parts.append(f"""SELECT '{label}' AS label, method, n_answers, checksum FROM (VALUES {values}) v(method),
+        (SELECT count(*) AS n_answers, CAST(sum((query_id + 1) * rank * (tuple_id % 9973)) AS BIGINT) AS checksum FROM ({stream_sql(name, n, step, m, k)}))""")
+    return " UNION ALL ".join(parts)
+
+
+def late_sql(days: int, m: int, k: int) -> str:
+    """Batches of a day, in which every 7th event comes a day late and every 11th five days: what is in time is in the window from its own batch on."""
+    return f"""WITH p0 AS (SELECT event_id AS tuple_id, {_CENTS.format('value')} AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2, {_DAY.format('ts')} AS day FROM events),
+    p AS (SELECT *, day + CASE WHEN tuple_id % 11 = 0 THEN 5 WHEN tuple_id % 7 = 0 THEN 1 ELSE 0 END AS came FROM p0), {queries_sql(2, m)},
+    c AS (SELECT came AS at, row_number() OVER (ORDER BY came) - 1 AS cycle FROM (SELECT DISTINCT came FROM p)),
+    w AS (SELECT cycle, at, max(day) AS newest FROM c JOIN p ON came <= at GROUP BY cycle, at)
+    SELECT cycle, query_id, rank, tuple_id, score FROM (
+        SELECT cycle, query_id, tuple_id, w1 * x1 + w2 * x2 AS score, row_number() OVER (PARTITION BY cycle, query_id ORDER BY w1 * x1 + w2 * x2 DESC, tuple_id) AS rank
+        FROM p, w, q WHERE came <= at AND day > newest - {days}) WHERE rank <= {k}"""
+
+
 def pane_sql(days: int, m: int, k: int) -> str:
     return f"""WITH p0 AS (SELECT event_id AS tuple_id, {_CENTS.format('value')} AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2, {_DAY.format('ts')} AS day FROM events),
     p AS (SELECT * FROM p0), {queries_sql(2, m)}, c AS (SELECT DISTINCT day AS cycle FROM p0)
@@ -145,3 +167,21 @@ def histogram_sql(buckets: int, depth: int | None = None) -> str:
         return base + " SELECT bucket, n_vertices FROM w"
     return base + f""", d AS (SELECT *, CAST(coalesce(sum(n_vertices) OVER (ORDER BY bucket ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) // {depth} AS BIGINT) AS strip FROM w)
     SELECT strip, min(bucket) AS first_bucket, max(bucket) AS last_bucket, CAST(sum(n_vertices) AS BIGINT) AS n_vertices FROM d GROUP BY strip"""
+
+
+def level_sql(name: str, k: int) -> str:
+    """Distinct tuples of the k-level, in order of the first abscissa at which they have rank k: found between all crossings."""
+    return f"""{with_points(name)} {LINES},
+    c AS (SELECT DISTINCT (y.b - x.b) / (x.a - y.a) AS x FROM l x JOIN l y ON x.tuple_id < y.tuple_id AND (y.b - x.b) * (x.a - y.a) > 0),
+    g AS (SELECT x FROM c UNION SELECT 0.0 UNION SELECT max(x) * 2 FROM c),
+    xs AS (SELECT (x + nx) / 2 AS x FROM (SELECT x, lead(x) OVER (ORDER BY x) AS nx FROM g) WHERE nx IS NOT NULL),
+    s AS (SELECT x, tuple_id, row_number() OVER (PARTITION BY x ORDER BY a * x + b, tuple_id) AS rank FROM xs, l)
+    SELECT DISTINCT tuple_id FROM s WHERE rank = {k}"""
+
+
+def zones_sql() -> str:
+    """Faces that each probe line meets: one more than the distinct points at which it crosses a line of the arrangement within the frame."""
+    return f"""{with_points('supplier')} {LINES}, r AS (SELECT max(x1) - min(x1) AS r1, max(x2) - min(x2) AS r2 FROM p),
+    probe AS (SELECT i AS line_id, r2 * i // 6 AS a, r1 * (6 - i) // 6 AS b FROM range(1, 6) t(i), r)
+    SELECT line_id, count(DISTINCT (l.b - probe.b) / (probe.a - l.a)) + 1 AS faces FROM probe, l, r
+    WHERE probe.a <> l.a AND (l.b - probe.b) / (probe.a - l.a) > 1 / (2.0 * r2) AND (l.b - probe.b) / (probe.a - l.a) < 2 * r1 GROUP BY line_id"""

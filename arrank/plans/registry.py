@@ -6,11 +6,12 @@ from pyspark.sql import functions as F
 
 from arrank.functions import dual
 from arrank.functions.sqlfns import register, register_lookup
-from arrank.operators import arrangement, band, borders, grid, index, maintain, pruning, skyband, topk
+from arrank.operators import arrangement, band, borders, grid, index, pruning, skyband, topk
 from arrank.operators.highdim import pair_index, threshold_topk
 from arrank.plans import measures, oracles, workloads
 from arrank.sources.tables import fixture, queries, reduced, table
 from arrank.streaming import windows
+from arrank.streaming.replay import Setting, replay
 
 QUERIES, ORACLE_SQL = {}, {}
 
@@ -48,10 +49,10 @@ for _w, _n in (((1, 0), "first"), ((0, 1), "second"), ((1, 1), "equal")):
         return topk.scan(points, spec.raw_weights(w), 20)
 
 
-@query("projection_order_part")
+@query("projection_order_part", f"{oracles.with_points('part')}, r AS (SELECT max(x1) - min(x1) AS r1, max(x2) - min(x2) AS r2 FROM p) SELECT tuple_id, round((2 * r2 * x1 + 3 * r1 * x2) / sqrt(CAST(2 * r2 * 2 * r2 + 3 * r1 * 3 * r1 AS DOUBLE)), 3) AS distance FROM p, r")
 def _(s, d):
     points, spec = fixture(s, d, "part")
-    return topk.projection_order(points, spec.raw_weights((2, 3)))
+    return topk.projection_order(points, spec.raw_weights((2, 3))).withColumn("distance", F.round("distance", 3))
 
 
 @query("dual_order_part", f"{oracles.with_points('part')} SELECT row_number() OVER (ORDER BY 5000 * x1 + 3 * x2 DESC, tuple_id) AS rank, tuple_id FROM p")
@@ -96,6 +97,11 @@ def _(s, d):
     return arrangement.counts(arrangement.build(dual.to_lines(points, spec), *dual.frame(spec))).drop("strip_id")
 
 
+@query("zone_faces_supplier", oracles.zones_sql())
+def _(s, d):
+    return QUERIES["zone_supplier"](s, d).select("line_id", "faces")
+
+
 @query("zone_supplier")
 def _(s, d):
     points, spec = fixture(s, d, "supplier")
@@ -262,6 +268,24 @@ def _(s, d):
     return s.sql(f"SELECT * FROM topk_lookup({w1}, {w2}, 10)")
 
 
+_EXTREME = ((1, 10**9), (10**12, 1), (0, 1), (1, 0), (3, 10**6))
+
+
+@query("sql_lookup_extreme", " UNION ALL ".join(
+    f"SELECT CAST({i} AS BIGINT) AS query_id, * FROM ({oracles.with_points('part')} SELECT row_number() OVER (ORDER BY score DESC, tuple_id) AS rank, tuple_id, score FROM (SELECT tuple_id, {a} * x1 + {b} * x2 AS score FROM p ORDER BY score DESC, tuple_id LIMIT 15))" for i, (a, b) in enumerate(_EXTREME)))
+def _(s, d):
+    register_lookup(index.build(*fixture(s, d, "part")), "lookup_extreme")
+    return s.sql(" UNION ALL ".join(f"SELECT {i}L AS query_id, * FROM lookup_extreme({a}L, {b}L, 15)" for i, (a, b) in enumerate(_EXTREME)))
+
+
+for _placement, _data in (("full", "part"), ("equi_width", "uniform"), ("equi_depth", "uniform"), ("min_max", "anticorrelated"), ("v_opt", "uniform")):
+
+    @query(f"placement_{_placement}_{_data}", oracles.topk_sql(_data))
+    def _(s, d, placement=_placement, name=_data):
+        points, spec = fixture(s, d, name)
+        return index.build(points, spec, v_max=200, placement=placement).lookup(queries(s, spec))
+
+
 @query("reduced_queries", f"{oracles.with_points('part')}, {oracles.queries_sql()} SELECT CAST(w1 // gcd(w1, w2) AS BIGINT) AS w1, CAST(w2 // gcd(w1, w2) AS BIGINT) AS w2, 20 AS k, count(*) AS n FROM q GROUP BY 1, 2")
 def _(s, d):
     return reduced(queries(s, fixture(s, d, "part")[1])).select("w1", "w2", "k", F.size("query_ids").cast("bigint").alias("n"))
@@ -282,6 +306,28 @@ for _mode in ("union", "intersection"):
     ORACLE_SQL[f"band_{_mode}_supplier"] = oracles.band_sql(_mode, "r1 / r2 * 0.31", "r1 / r2 * 1.7", 20)
 
 
+@query("band_wide_supplier", oracles.band_sql("union", "r1 / r2 * 0.31", "1e12", 20))
+def _(s, d):
+    return _one_band(s, d, 0.31, 1e12)
+
+
+@query("band_zero_weight_range", oracles.band_sql("intersection", "0.0", "r1 / r2 * 0.4", 20))
+def _(s, d):
+    return _one_band(s, d, 0.0, 0.4, "intersection")
+
+
+def _one_band(s, d, lo, hi, mode="union"):
+    points, spec = fixture(s, d, "supplier")
+    ratio = spec.attributes[0].range / spec.attributes[1].range
+    bands = s.createDataFrame([(0, ratio * lo, ratio * hi, 20, mode)], "band_id bigint, x1 double, x2 double, k int, mode string")
+    return band.query(index.build(points, spec), bands)
+
+
+@query("k_level_tuples_supplier", oracles.level_sql("supplier", 10))
+def _(s, d):
+    return QUERIES["k_level_supplier"](s, d).select("tuple_id").distinct()
+
+
 @query("k_level_supplier")
 def _(s, d):
     points, spec = fixture(s, d, "supplier")
@@ -294,9 +340,8 @@ for _name, _d in (("orders_3d", 3), ("vectors3", 3), ("vectors4", 4), ("vectors6
         points, spec = fixture(s, d, name)
         return threshold_topk(pair_index(points, spec), queries(s, spec, 8, 5))[int(note)]
 
-    if _name != "vectors6" and _name != "vectors8":
-        QUERIES[f"pairs_threshold_{_name}"] = _pairs
-        ORACLE_SQL[f"pairs_threshold_{_name}"] = oracles.topk_sql(_name, _d, 8, 5)
+    QUERIES[f"pairs_threshold_{_name}"] = _pairs
+    ORACLE_SQL[f"pairs_threshold_{_name}"] = oracles.topk_sql(_name, _d, 8, 5)
 
 
 # --- baselines ------------------------------------------------------------------------------
@@ -348,18 +393,40 @@ def _(s, d):
 # --- windows --------------------------------------------------------------------------------
 
 
-@query("count_window_cycles_events", oracles.window_sql("events", 2000, 200, 4, 8, 20))
-def _(s, d):
+def _replayed(s, d, n, step, m, method="strip"):
     points, spec = fixture(s, d, "events")
-    monitor = windows.Monitor(s, spec, queries(s, spec, 8), windows.CountWindow(2000))
-    return windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200, 4)
+    weights = [(q.w1, q.w2) for q in queries(s, spec, m).orderBy("query_id").collect()]
+    return replay(points, spec, [Setting("", method, n, step, m)], weights, answers=True).select("cycle", "query_id", "rank", "tuple_id", "score")
+
+
+for _method in ("strip", "plane", "grid", "scan"):
+
+    @query(f"count_window_{_method}_events", oracles.stream_sql("events", 2000, 200, 8, 20))
+    def _(s, d, method=_method):
+        return _replayed(s, d, 2000, 200, 8, method)
 
 
-@query("count_window_stream_events", oracles.stream_sql("events", 2000, 200, 8, 20))
+_HALF, _FIFTH = "greatest(1, (l - f + 1) // 2)", "greatest(1, greatest(1, (l - f + 1) // 2) // 5)"
+for _kind in ("strip", "plane"):
+
+    @query(f"{_kind}_cycles_events", oracles.stream_sql("events", _HALF, _FIFTH, 8, 20))
+    def _(s, d, kind=_kind):
+        return workloads.monitored(s, d, kind=kind).results()
+
+
+@query("drift_domain_events", oracles.stream_sql("events_drift", _HALF, _FIFTH, 8, 20))
 def _(s, d):
-    points, spec = fixture(s, d, "events")
-    monitor = windows.Monitor(s, spec, queries(s, spec, 8), windows.CountWindow(2000))
-    return windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200)
+    return workloads.monitored(s, d, "events_drift", early_domain=True).results()
+
+
+@query("late_rows_events", oracles.late_sql(3, 8, 20))
+def _(s, d):
+    return workloads.late_rows(s, d).results()
+
+
+@query("cycle_report_events")
+def _(s, d):
+    return workloads.monitored(s, d).report()
 
 
 @query("time_window_events", oracles.pane_sql(3, 8, 20))
@@ -447,7 +514,7 @@ def _(s, d):
     return measures.mismatches(index.build(points, spec).lookup(asked), topk.scan_many(points, asked))
 
 
-@query("skyband_size_shapes")
+@query("skyband_size_shapes", " UNION ALL ".join(f"SELECT '{n}' AS shape, (SELECT count(*) FROM ({oracles.skyband_sql(n, 20)})) AS skyband" for n in workloads.SHAPES))
 def _(s, d):
     out = None
     for shape in workloads.SHAPES:
@@ -456,16 +523,20 @@ def _(s, d):
     return out
 
 
-QUERIES["workload_vmax_sweep"] = lambda s, d: workloads.vmax_sweep(s, d, ("uniform", "anticorrelated"), (200, 1000))
+QUERIES["workload_vmax_sweep"] = workloads.vmax_sweep
 QUERIES["workload_storage"] = workloads.storage
 QUERIES["workload_method_times"] = workloads.method_times
 QUERIES["workload_grid_sweep"] = workloads.grid_sweep
 QUERIES["workload_pairs"] = workloads.pairs_sweep
-QUERIES["workload_drift"] = workloads.drift
+QUERIES["workload_pairs_size"] = workloads.pairs_size
 QUERIES["workload_best_vmax"] = workloads.best_vmax
-QUERIES["workload_rate"] = workloads.rate_sweep
 QUERIES["workload_band_widths"] = workloads.band_widths
 QUERIES["workload_pairs_k20"] = lambda s, d: workloads.pairs_sweep(s, d, 20)
+for _name in workloads.EXPERIMENTS:
+    QUERIES[f"workload_cycles_{_name}"] = lambda s, d, name=_name: workloads.experiment(s, d, name)
+    if workloads.checks_oracle(_name):
+        QUERIES[f"cycle_checks_{_name}"] = lambda s, d, name=_name: workloads.checks(s, d, name)
+        ORACLE_SQL[f"cycle_checks_{_name}"] = workloads.checks_oracle(_name)
 
 
 @query("workload_scenarios", " UNION ALL ".join(
@@ -497,6 +568,20 @@ def _(s, d):
     return _best_ids(s, d, (1, 3)).exceptAll(_best_ids(s, d, (3, 1)))
 
 
+@query("crossing_order_supplier", f"""{oracles.with_points('supplier')} {oracles.LINES},
+    c AS (SELECT (y.b - x.b) / (x.a - y.a) AS x FROM l x JOIN l y ON x.tuple_id < y.tuple_id AND (y.b - x.b) * (x.a - y.a) > 0),
+    o AS (SELECT x, row_number() OVER (ORDER BY x) AS i, count(*) OVER () AS n FROM c)
+    SELECT q, max(round(x, 6)) AS x_cross FROM o, (VALUES (25), (50), (75)) v(q) WHERE i = (n * q + 99) // 100 GROUP BY q""")
+def _(s, d):
+    from pyspark.sql import Window
+
+    points, spec = fixture(s, d, "supplier")
+    # Exact, so it ranks all crossings in one place; percentile_approx below is the form for many.
+    one = Window.orderBy("x_cross")
+    x = arrangement.crossings(dual.to_lines(points, spec)).select("x_cross", F.row_number().over(one).alias("i"), F.count("*").over(Window.partitionBy()).alias("n"))
+    return x.join(F.broadcast(s.createDataFrame([(25,), (50,), (75,)], "q int")), F.expr("i = (n * q + 99) DIV 100")).select("q", F.round("x_cross", 6).alias("x_cross"))
+
+
 @query("crossing_quantiles_supplier")
 def _(s, d):
     points, spec = fixture(s, d, "supplier")
@@ -512,7 +597,5 @@ def _(s, d):
 
 @query("cycle_times_events")
 def _(s, d):
-    points, spec = fixture(s, d, "events")
-    monitor = windows.Monitor(s, spec, queries(s, spec, 8), windows.CountWindow(2000))
-    windows.run_cycles(points, monitor, points.agg(F.min("tuple_id")).first()[0], 200)
+    monitor = workloads.monitored(s, d, part=4, rate=2)
     return measures.timed_cycles(monitor).crossJoin(measures.rebuilds(monitor))

@@ -3,26 +3,55 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, the folder all executors share; only where it is unset (tests) one of our own."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    context = spark.sparkContext._jsc.sc()
+    """spark.checkpoint.dir, the folder all executors share. Only where it is unset and everything runs in one machine (tests) one of our own; on a cluster that is an error."""
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if not folder:
-        folder = context.getCheckpointDir().get() if context.getCheckpointDir().isDefined() else tempfile.mkdtemp(prefix="arrank-")
-    if not context.getCheckpointDir().isDefined():
+        current = spark.sparkContext._jsc.sc().getCheckpointDir()
+        if current.isDefined():
+            return current.get()
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors see")
+        folder = tempfile.mkdtemp(prefix="arrank-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder
 
 
+#: Folders of the scratch() blocks that are open, innermost last.
+_open: list[list[str]] = []
+
+
+@contextmanager
+def scratch(spark: SparkSession):
+    """What is cut within the block is deleted when it ends; a result must have been written or collected by then."""
+    _open.append([])
+    try:
+        yield
+    finally:
+        drop_folders(spark, _open.pop())
+
+
+def drop_folders(spark: SparkSession, paths: list[str]) -> None:
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    for p in paths:
+        path = jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(conf).delete(path, True)
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """Computed once, written to the shared folder, and read from there."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
+    """Computed once, written to the shared folder as Parquet, and read from there. Its size is known to the planner then."""
+    path = f"{shared_folder(df.sparkSession)}/cut-{uuid.uuid4().hex}"
+    if _open:
+        _open[-1].append(path)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def save_index(parts: DataFrame, folder: str, version: int) -> None:
