@@ -10,9 +10,10 @@ from arrank.functions.spec import Attribute, DomainViolation, RankSpec, ScoreOve
 from arrank.functions.sqlfns import register, register_lookup
 from arrank.operators import band, borders, grid, index, maintain, pruning, skyband, topk
 from arrank.operators.highdim import pair_index, plan_pairs, threshold_topk
-from arrank.plans import measures, registry, workloads
+from arrank.plans import measures, workloads
 from arrank.sources import store
 from arrank.sources.tables import fixture, lineitem_keyed, plain, queries, read_queries, reduced, table
+from arrank.streaming.replay import METHODS, Setting, replay, windows_of
 from arrank.streaming.windows import CountWindow, Monitor, best_per_pane, cycles_to_end, run_cycles, stream_cycles
 
 SCHEMA = "tuple_id bigint, x1 bigint, x2 bigint"
@@ -159,17 +160,153 @@ def test_cycles_follow_the_buffer_and_replay_changes_nothing(spark, small):
         assert sorted(r[1:] for r in before if r[0] == c) == rows_of(topk.scan_many(buffer, asked))
 
 
-def test_drift_runs_to_the_end_of_the_stream(spark, small):
-    assert [r.cycle for r in workloads.drift(spark, small, n=300, step=290).orderBy("cycle").collect()] == [0, 1, 2, 3]  # 1,000 events
+def window_rows(points, lo, hi, asked):
+    return rows_of(topk.scan_many(points.where((F.col("tuple_id") > lo) & (F.col("tuple_id") <= hi)), asked))
+
+
+def test_replay_methods_agree_with_the_scan_of_each_window(spark, small):
     points, spec = fixture(spark, small, "events_drift")
-    monitor = Monitor(spark, spec, queries(spark, spec, 2, 5), CountWindow(300), cap=5)
-    got = run_cycles(points, monitor, 0, 290)
-    assert monitor.newest == points.agg(F.max("tuple_id")).first()[0] == 999
-    for c, end in enumerate((300, 590, 880, 1000)):
-        assert sorted(tuple(r)[1:] for r in got.where(F.col("cycle") == c).collect()) == rows_of(topk.scan_many(points.where((F.col("tuple_id") >= end - 300) & (F.col("tuple_id") < end)), queries(spark, spec, 2, 5)))
+    asked = queries(spark, spec, 3, 5)
+    weights = [(q.w1, q.w2) for q in asked.orderBy("query_id").collect()]
+    settings = [Setting(x, x, 300, 130, 3, 5, v_max=20) for x in METHODS]
+    for panes in (True, False):
+        got = replay(points, spec, settings, weights, answers=True, panes=panes).collect()
+        for c, hi in enumerate((299, 429, 559, 689, 819, 949, 999)):
+            want = window_rows(points, hi - 300, hi, asked)
+            for x in METHODS:
+                assert sorted((r.query_id, r["rank"], r.tuple_id, r.score) for r in got if r.cycle == c and r.method == x) == want
+        assert {r.cycle for r in got} == set(range(7))
     for n, want in ((1000, 1), (999, 2), (800, 2), (799, 3), (5000, 1)):
-        assert cycles_to_end(points, "tuple_id", n, 200) == want
-    assert cycles_to_end(points.limit(0), "tuple_id", 10, 5) == 0
+        assert cycles_to_end(points, "tuple_id", n, 200) == want == len(windows_of(0, 999, n, 200))
+    assert cycles_to_end(points.limit(0), "tuple_id", 10, 5) == 0 and replay(points.limit(0), spec, settings, weights).count() == 0
+
+
+def test_experiments_agree_and_show_the_reference_s_trends(spark, small):
+    got = workloads.experiment(spark, small, "k").collect()
+    by = {}
+    for r in got:
+        by.setdefault(r.label, []).append(r)
+    assert all(len({r.checksum for r in rows}) == 1 and len(rows) == 3 for rows in by.values())
+    vertices = {(r.label, r.method): r.vertices for r in got}
+    assert all(vertices[k, "strip"] <= vertices[k, "plane"] for k, _ in vertices)
+    assert vertices["1", "strip"] < vertices["20", "strip"]
+
+
+def stream_monitor(spark, spec, asked, kind, **options):
+    return Monitor(spark, spec, asked, CountWindow(300), cap=5, v_max=60, kind=kind, **options)
+
+
+@pytest.mark.parametrize("kind", ["strip", "plane"])
+def test_late_rows_are_counted_and_dropped(spark, kind):
+    rng = random.Random(3)
+    rows = [(i, rng.randrange(1000), rng.randrange(1000)) for i in range(420)]
+    late = [(5, 1000, 1000), (7, 990, 999), (9, 1000, 980), (11, 995, 995), (13, 999, 1000)]
+    frame = lambda r: spark.createDataFrame(r, "tuple_id bigint, x1 bigint, x2 bigint")
+    rows = [r for r in rows if r[0] not in {x[0] for x in late}]
+    spec = RankSpec("tuple_id", (Attribute("x1", lo=0, hi=1000), Attribute("x2", lo=0, hi=1000)))
+    asked = queries(spark, spec, 4, 5)
+    monitor = stream_monitor(spark, spec, asked, kind)
+    monitor.on_batch(frame([r for r in rows if r[0] < 350]), 0)
+    monitor.on_batch(frame(late + [r for r in rows if 350 <= r[0] < 380]), 1)
+    monitor.on_batch(frame(late), 2)
+    monitor.on_batch(frame([(60, 1, 1)]), 3)  # outside too
+    monitor.on_batch(frame([r for r in rows if r[0] >= 380]), 4)
+    every = frame(rows)
+    got = monitor.results().collect()
+    for c, hi in enumerate((349, 379, 379, 379, 419)):
+        assert sorted(tuple(r)[1:] for r in got if r.cycle == c) == window_rows(every, hi - 300, hi, asked)
+    assert [r.late for r in monitor.report().orderBy("cycle").collect()][1:4] == [5, 5, 1]
+
+
+@pytest.mark.parametrize("kind", ["strip", "plane"])
+def test_rows_beyond_the_domain(spark, kind):
+    rng = random.Random(8)
+    frame = lambda r: spark.createDataFrame(r, "tuple_id bigint, x1 bigint, x2 bigint")
+    rows = [(i, rng.randrange(100), rng.randrange(100)) for i in range(300)]
+    more = [(300 + i, 101 + i, 100 + 2 * i) for i in range(40)]
+    spec = RankSpec("tuple_id", (Attribute("x1", lo=0, hi=100), Attribute("x2", lo=0, hi=100)))
+    asked = queries(spark, spec, 4, 5)
+    wide, drop = stream_monitor(spark, spec, asked, kind), stream_monitor(spark, spec, asked, kind, beyond="drop")
+    for m in (wide, drop):
+        m.on_batch(frame(rows), 0)
+        m.on_batch(frame(more), 1)
+    assert sorted(tuple(r)[1:] for r in wide.results().where("cycle = 1").collect()) == window_rows(frame(rows + more), 39, 339, asked)
+    assert sorted(tuple(r)[1:] for r in drop.results().where("cycle = 1").collect()) == window_rows(frame(rows), 39, 339, asked)
+    assert wide.rebuilds == 1 and drop.log[-1][5] == 40 and wide.spec.attributes[0].hi == 140
+    with pytest.raises(DomainViolation):
+        stream_monitor(spark, spec, asked, kind, beyond="raise").on_batch(frame(more), 0)
+    with pytest.raises(DomainViolation):
+        maintain.update(index.build(frame(rows), spec, 5, kind=kind), frame(rows + more))
+
+
+def test_a_monitor_goes_on_from_its_folder(spark, small):
+    points, spec = fixture(spark, small, "events")
+    asked = queries(spark, spec, 3, 5)
+    one = stream_monitor(spark, spec, asked, "plane")
+    part = lambda a, b: points.where((F.col("tuple_id") >= a) & (F.col("tuple_id") < b))
+    one.on_batch(part(0, 300), 0)
+    one.on_batch(part(300, 360), 1)
+    two = stream_monitor(spark, spec, asked, "plane", folder=one.folder)
+    assert two.done == 1 and two.newest == 359
+    two.on_batch(part(300, 360), 1)  # replayed
+    two.on_batch(part(360, 700), 2)
+    got = two.results().collect()
+    for c, hi in enumerate((299, 359, 699)):
+        assert sorted(tuple(r)[1:] for r in got if r.cycle == c) == window_rows(points, hi - 300, hi, asked)
+    assert two.index.strips.count() == 1 and two.index.survivors.count() < 150  # still pruned
+
+
+def test_upkeep_reads_less_when_points_move_inward(spark, small):
+    points, spec = fixture(spark, small, "uniform")
+    points = points.cache()
+    built = index.build(points, spec)
+    lines = dual.to_lines(points, spec)
+    none = lines.limit(0)
+    first = maintain.update(built, points, None, none, none)
+    best = spark.createDataFrame([(10**9 + i, spec.attributes[0].hi - i, spec.attributes[1].hi - i) for i in range(30)], points.schema)
+    now = points.unionByName(best)
+    got = maintain.update(first.index, now, first.members, none, dual.to_lines(best, spec))
+    assert got.reread == 0 and got.rows_read <= first.index.survivors.select("tuple_id").distinct().count() + 30
+    same(now, spec, queries(spark, spec, 12), got.index)
+    assert set(r[0] for r in got.change.where("op = '-'").select("tuple_id").collect())
+
+
+def test_groups_of_a_build_are_bounded(spark):
+    points, spec = fixture(spark, "/root/testdata/sf0.1", "anticorrelated")
+    points = points.cache()
+    lines = dual.to_lines(points, spec)
+    found, counts, best = pruning.placed(lines, borders.equi_angle(spec, 7), 20, index.CROWD, borders.fraction_bits(spec))
+    assert max(counts.values()) <= index.CROWD and len(found) > 8 and len(best) == 40
+    per = pruning.survivors(lines, found, 20).groupBy("strip_id").count().agg(F.max("count")).first()[0]
+    assert per <= index.CROWD
+    points.unpersist()
+
+
+def test_refused_and_wide_bands(spark, small):
+    points, spec = fixture(spark, small, "supplier")
+    built = index.build(points, spec, cap=5)
+    schema = "band_id bigint, x1 double, x2 double, k int, mode string"
+    wide = band.query(built, spark.createDataFrame([(0, 0.0, float("inf"), 5, "union"), (1, 1e12, 1e15, 5, "intersection")], schema)).collect()
+    assert len([r for r in wide if r.band_id == 1]) == 5
+    able = {r.tuple_id for r in topk.scan_many(points, queries(spark, spec, 64, 5, "angle")).collect()}
+    assert able <= {r.tuple_id for r in wide if r.band_id == 0}
+    with pytest.raises(index.KExceedsCap):
+        band.query(built, spark.createDataFrame([(0, 1.0, 2.0, 6, "union")], schema))
+    with pytest.raises(ValueError):
+        band.query(built, spark.createDataFrame([(0, 3.0, 2.0, 2, "union")], schema))
+    register_lookup(built, "refusing")
+    for call in ("1L, 1L, 6", "0L, 0L, 2", "-1L, 2L, 2"):
+        with pytest.raises(Exception, match="index keeps|negative"):
+            spark.sql(f"SELECT * FROM refusing({call})").collect()
+
+
+def test_predicted_cost():
+    import math
+
+    for d, power in ((3, 2.0), (4, 2.5)):
+        got = measures.predicted_cost(10**6, 20, d)
+        s = 20 * math.log(10**6) ** (d - 1) / math.factorial(d - 1)
+        assert got["survivors"] == pytest.approx(s) and got["space"] == pytest.approx(s**d) and got["query"] == pytest.approx(s**power)
 
 
 @pytest.mark.parametrize("policy", ["recompute", "skyband"])
@@ -183,19 +320,7 @@ def test_grid_monitor_runs_to_the_end_of_the_stream(spark, small, policy):
         assert own == rows_of(topk.scan_many(points.where((F.col("tuple_id") >= end - 300) & (F.col("tuple_id") < end)), asked))
 
 
-def test_registered_windows_run_to_the_end_of_the_stream(spark, small, monkeypatch):
-    seen = {}
-
-    def noted(self, batch, number):
-        seen[number] = batch
-        self.log.append((number, False, 0.0, 0.0))
-
-    monkeypatch.setattr(Monitor, "on_batch", noted)
-    monkeypatch.setattr(Monitor, "results", lambda self: None)
-    for name, cycles in (("cycle_times_events", 41), ("workload_rate", 41)):  # 10,000 events; the last rate is 200 tuples a cycle
-        seen.clear()
-        registry.QUERIES[name](spark, small.replace("sf0.001", "sf0.01"))
-        assert seen[max(seen)].agg(F.max("tuple_id")).first()[0] == 9999 and len(seen) >= cycles
+def test_survivor_changes_run_to_the_end_of_the_stream(spark, small):
     got = workloads.survivor_changes(spark, small, 600, 390).collect()
     assert {r.cycle for r in got} <= {1, 2} and any(r.cycle == 2 for r in got)
 
@@ -255,6 +380,9 @@ def test_plans(spark, small, capsys):
     text = lambda df: df._jdf.queryExecution().toString()
     scan = text(topk.scan(points, (3, 2), 5))
     assert "TakeOrderedAndProject" in scan and "o_comment" not in scan.split("Physical Plan")[1] and source.columns
+    lookup = text(index.build(points, spec).lookup(queries(spark, spec))).split("== Physical Plan ==")[1]
+    assert lookup.count("Exchange hashpartitioning") <= 2 and "BroadcastNestedLoopJoin" not in lookup and "SortMergeJoin" not in lookup
+    assert "Exchange" in text(skyband.compute(points, 3)) and "Coalesce" not in text(skyband.compute(points, 3))
     kept = text(pruning.by_strip(dual.to_lines(points, spec), pruning.seeds(dual.to_lines(points, spec), borders.equi_angle(spec, 3), 5)))
     assert "BroadcastNestedLoopJoin" in kept and "CartesianProduct" not in kept and "Exchange hashpartitioning" not in kept
     assert "CartesianProduct" not in text(index.build(points, spec).lookup(queries(spark, spec)))
