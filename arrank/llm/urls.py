@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from arrank.llm import kernels as K
-from arrank.llm.linear import fit_logistic, sigmoid
+from arrank.llm.linear import fit_sparse, sigmoid
 
 SIZES, BUCKETS = (3, 4, 5), 1 << 15
 
@@ -99,9 +99,7 @@ def train(labelled: DataFrame, max_rows: int = 5000, l2: float = 1e-4) -> np.nda
     got = rows.orderBy("h", "host", "path", "label").limit(max_rows).toArrow()
     row, bucket, value = _features(got["host"].combine_chunks(), got["path"].combine_chunks()) if got.num_rows else (np.empty(0, int),) * 3
     used, column = np.unique(bucket, return_inverse=True)
-    x = np.zeros((got.num_rows, len(used)), np.float32)
-    np.add.at(x, (row, column), value)
-    fitted = fit_logistic(x, got["label"].to_numpy().astype(np.float64), l2, 400)
+    fitted = fit_sparse(row, column, value, len(used), got["label"].to_numpy().astype(np.float64), l2, 400)
     w = np.zeros(BUCKETS + 1, np.float32)
     w[used], w[-1] = fitted[:-1], fitted[-1]
     return w
