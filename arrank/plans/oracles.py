@@ -127,15 +127,15 @@ def checks_sql(rows: list[tuple[str, str, str, str, int, int, tuple[str, ...]]])
     return " UNION ALL ".join(parts)
 
 
-def late_sql(days: int, m: int, k: int) -> str:
-    """Batches of a day, in which every 7th event comes a day late and every 11th five days: what is in time is in the window from its own batch on."""
-    return f"""WITH p0 AS (SELECT event_id AS tuple_id, {_CENTS.format('value')} AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2, {_DAY.format('ts')} AS day FROM events),
-    p AS (SELECT *, day + CASE WHEN tuple_id % 11 = 0 THEN 5 WHEN tuple_id % 7 = 0 THEN 1 ELSE 0 END AS came FROM p0), {queries_sql(2, m)},
+def late_sql(periods: int, m: int, k: int) -> str:
+    """Batches of five days, in which every 7th event comes one period late and every 11th three: what is in time is in the window from its own batch on."""
+    return f"""WITH p0 AS (SELECT event_id AS tuple_id, {_CENTS.format('value')} AS x1, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x2, {_DAY.format('ts')} // 5 AS period FROM events),
+    p AS (SELECT *, period + CASE WHEN tuple_id % 11 = 0 THEN 3 WHEN tuple_id % 7 = 0 THEN 1 ELSE 0 END AS came FROM p0), {queries_sql(2, m)},
     c AS (SELECT came AS due, row_number() OVER (ORDER BY came) - 1 AS cycle FROM (SELECT DISTINCT came FROM p)),
-    w AS (SELECT cycle, due, max(day) AS newest FROM c JOIN p ON came <= due GROUP BY cycle, due)
+    w AS (SELECT cycle, due, max(period) AS newest FROM c JOIN p ON came <= due GROUP BY cycle, due)
     SELECT cycle, query_id, rank, tuple_id, score FROM (
         SELECT cycle, query_id, tuple_id, w1 * x1 + w2 * x2 AS score, row_number() OVER (PARTITION BY cycle, query_id ORDER BY w1 * x1 + w2 * x2 DESC, tuple_id) AS rank
-        FROM p, w, q WHERE came <= due AND day > newest - {days}) WHERE rank <= {k}"""
+        FROM p, w, q WHERE came <= due AND period > newest - {periods}) WHERE rank <= {k}"""
 
 
 def pane_sql(days: int, m: int, k: int) -> str:

@@ -419,7 +419,7 @@ def _(s, d):
     return workloads.monitored(s, d, "events_drift", early_domain=True).results()
 
 
-@query("late_rows_events", oracles.late_sql(3, 8, 20))
+@query("late_rows_events", oracles.late_sql(2, 8, 20))
 def _(s, d):
     return workloads.late_rows(s, d).results()
 
@@ -597,5 +597,5 @@ def _(s, d):
 
 @query("cycle_times_events")
 def _(s, d):
-    monitor = workloads.monitored(s, d, part=4, rate=2)
+    monitor = workloads.monitored(s, d, rate=2)
     return measures.timed_cycles(monitor).crossJoin(measures.rebuilds(monitor))

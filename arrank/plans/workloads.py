@@ -233,12 +233,12 @@ def monitored(spark: SparkSession, sf_dir: str, data: str = "events", part: int
     return monitor
 
 
-def late_rows(spark: SparkSession, sf_dir: str, days: int = 3, m: int = 8) -> Monitor:
-    """Batches of a day over a window of ``days``, in which every 7th event comes a day late and every 11th five days."""
+def late_rows(spark: SparkSession, sf_dir: str, periods: int = 2, m: int = 8) -> Monitor:
+    """Batches of five days over a window of so many of these periods, in which every 7th event comes one period late and every 11th three."""
     points, spec = fixture(spark, sf_dir, "events")
-    day = table(spark, sf_dir, "events").select(F.col("event_id").alias("tuple_id"), F.expr("unix_date(cast(ts as date))").cast("bigint").alias("at"))
-    rows = points.join(day, "tuple_id").withColumn("came", F.col("at") + F.when(F.col("tuple_id") % 11 == 0, 5).when(F.col("tuple_id") % 7 == 0, 1).otherwise(0))
-    monitor = Monitor(spark, spec, queries(spark, spec, m), TimeWindow(days))
+    at = table(spark, sf_dir, "events").select(F.col("event_id").alias("tuple_id"), F.expr("unix_date(cast(ts as date)) DIV 5").cast("bigint").alias("at"))
+    rows = points.join(at, "tuple_id").withColumn("came", F.col("at") + F.when(F.col("tuple_id") % 11 == 0, 3).when(F.col("tuple_id") % 7 == 0, 1).otherwise(0))
+    monitor = Monitor(spark, spec, queries(spark, spec, m), TimeWindow(periods))
     for number, came in enumerate(sorted(r[0] for r in rows.select("came").distinct().collect())):
         monitor.on_batch(rows.where(F.col("came") == came).drop("came"), number)
     return monitor
