@@ -200,6 +200,52 @@ def test_one_of_each_group_stays(spark, corpus):
     assert got.where("doc_id IS NULL").count() == 1
 
 
+def near_copies(rng, n, size=60, changed=3):
+    """Texts that differ from one in a few words each, and some that share half of it."""
+    base = [f"t{i}" for i in range(size)]
+    out = []
+    for i in range(n):
+        w = list(base)
+        for k in rng.sample(range(size), changed):
+            w[k] = f"v{rng.randrange(50)}"
+        out.append(" ".join(w if i % 10 else w[: size // 2] + [f"o{i}x{k}" for k in range(rng.randrange(5, size))]))
+    return out
+
+
+def test_near_copies_make_pairs_in_proportion(spark, monkeypatch):
+    """All that is stored on the way, of 400 near copies, is far from their 80,000 pairs."""
+    rows = [(i, t, "s") for i, t in enumerate(near_copies(random.Random(8), 400))]
+    most, store = [], jaccard.cut
+    monkeypatch.setattr(jaccard, "cut", lambda df: (most.append((got := store(df)).count()), got)[1])
+    got = sorted(r.doc_id for r in jaccard.one_of_each(make(spark, rows)).collect())
+    monkeypatch.setattr(jaccard, "cut", store)
+    pairs = brute_pairs(rows, 4, 0.5)
+    linked = spark.createDataFrame(list(pairs), "a bigint, b bigint")
+    assert got == sorted({i for i, _, _ in rows} - {r.doc_id for r in components(linked).where("doc_id <> root").collect()})
+    assert len(pairs) > 20_000 and max(most) < 30 * len(rows)
+
+
+def test_groups_whatever_the_bounds(spark, monkeypatch):
+    """Every n-gram counts as frequent, one set to compare with, pairs given out at once, sets dealt to chunks and blocks of a few."""
+    for name, value in (("LONG", 1), ("HUBS", 1), ("PAIRS", 8), ("CHUNK", 5), ("BLOCK", 4096)):
+        monkeypatch.setattr(jaccard, name, value)
+    rng = random.Random(9)
+    rows = [(i, t, "s") for i, t in enumerate(near_copies(rng, 60, 30, 4))] + [(100 + i, words(rng, rng.randrange(1, 14), 6), "s") for i in range(60)]
+    for gram, threshold in ((4, 0.5), (1, 0.4)):
+        got = {(r.doc_a, r.doc_b): (r.overlap, round(r.jaccard, 9)) for r in jaccard.jaccard_join(noisy(spark, rows), gram, threshold).collect()}
+        assert got == brute_pairs(rows, gram, threshold)
+
+
+def test_sizes_of_documents_whose_rows_repeat(spark):
+    """Rows of one doc_id, equal, overlapping or with nothing in common, in one task and in several."""
+    fresh = lambda k: [f"r{k}n{i}" for i in range(20)]
+    parts = [fresh(k) for k in range(6)]
+    rows = [(1, " ".join(parts[0] + parts[1]), "s"), (1, " ".join(parts[1] + parts[2]), "s"), (2, " ".join(parts[0] + parts[1] + parts[2]), "s"), (3, " ".join(parts[3]), "s"), (3, " ".join(parts[3]), "s"), (4, " ".join(parts[3] + parts[4]), "s"), (-5, " ".join(parts[4]), "s"), (2**62, " ".join(parts[4]), "s"), (-(2**62), "", "s")]
+    for tasks in (1, 4):
+        got = {(r.doc_a, r.doc_b): (r.overlap, round(r.jaccard, 9)) for r in jaccard.jaccard_join(make(spark, rows).repartition(tasks), 4, 0.4).collect()}
+        assert got == brute_pairs(rows, 4, 0.4) and (1, 2) in got and (-5, 2**62) in got
+
+
 def test_components_of_a_long_chain(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(0, 40)] + [(100, 102), (102, 101)], "a bigint, b bigint")
     assert {r.doc_id: r.root for r in components(edges).collect()} == {**{i: 0 for i in range(41)}, 100: 100, 101: 100, 102: 100}
