@@ -246,6 +246,31 @@ def test_sizes_of_documents_whose_rows_repeat(spark):
         assert got == brute_pairs(rows, 4, 0.4) and (1, 2) in got and (-5, 2**62) in got
 
 
+def test_classes_and_links(spark, corpus):
+    """One row a document: class and number of links as of all pairs, with copies, near copies, chains and odd rows."""
+    rows = corpus + [(200 + i, t, "s") for i, t in enumerate(near_copies(random.Random(4), 80))] + [(300 + i, "the same text of many copies here " + "x " * (i % 3), "s") for i in range(30)]
+    docs = noisy(spark, rows)
+    got = {r.doc_id: (r.class_id, r.n_links) for r in jaccard.near_classes(docs).collect()}
+    pairs = brute_pairs(rows, 4, 0.5)
+    root = {r.doc_id: r.root for r in components(spark.createDataFrame(list(pairs), "a bigint, b bigint")).collect()}
+    ids = {r.doc_id for r in docs.select("doc_id").collect()} - {None}
+    assert got == {i: (root.get(i, i), sum(i in p for p in pairs)) for i in ids}
+    assert jaccard.near_classes(docs.limit(0)).count() == 0
+
+
+def test_op7_rows_and_sql(spark, small):
+    """As many rows as documents, whatever the classes; equal to SQL."""
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    got = sorted(tuple(r) for r in entry.queries()["op7_ngram_jaccard"](spark, small).select("doc_id", "class_id", "n_links").collect())
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{small}/documents.parquet'")
+    assert got == sorted(con.execute(entry.oracle_sql()["op7_ngram_jaccard"]).fetchall())
+    assert len(got) == spark.read.parquet(f"{small}/documents.parquet").select("doc_id").distinct().count()
+
+
 def test_components_of_a_long_chain(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(0, 40)] + [(100, 102), (102, 101)], "a bigint, b bigint")
     assert {r.doc_id: r.root for r in components(edges).collect()} == {**{i: 0 for i in range(41)}, 100: 100, 101: 100, 102: 100}
