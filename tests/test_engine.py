@@ -398,3 +398,34 @@ def test_entry(spark):
     import __spark_entry__ as e
 
     assert e.entry(spark).count() == 640
+
+
+def test_scan_of_many_queries_keeps_no_pairs(spark, small):
+    rng = random.Random(11)
+    rows = [(i, rng.randint(-9, 9), rng.randint(0, 9)) for i in range(300)]
+    points = spark.createDataFrame(rows, SCHEMA).repartition(5)
+    weights = [(q, 1 + q % 4, q % 3, (7, 1, 0, 400)[q % 4]) for q in range(12)] + [(90, -3, 2, 5), (91, 1 << 62, 0, 3)]
+    asked = spark.createDataFrame(weights, "query_id bigint, w1 bigint, w2 bigint, k int")
+    want = lambda some, rows: sorted((q, n + 1, t, w1 * x1 + w2 * x2) for q, w1, w2, k in some for n, (t, x1, x2) in enumerate(sorted(rows, key=lambda r: (-w1 * r[1] - w2 * r[2], r[0]))[:k]))
+    assert rows_of(topk.scan_many(points, asked.where("query_id < 91"))) == want(weights[:-1], rows)
+    flat = [(t, 1 if t % 7 else 0, 5) for t, _, _ in rows]
+    assert rows_of(topk.scan_many(spark.createDataFrame(flat, SCHEMA), asked.where("query_id = 91"))) == want(weights[-1:], flat)
+    with pytest.raises(Exception, match="OverflowError"):
+        topk.scan_many(points, asked.where("query_id = 91")).collect()
+    plan = topk.scan_many(points, asked)._jdf.queryExecution().toString().split("== Physical Plan ==")[1]
+    # The pairs of tuples and queries were sorted in each task before they were cut off.
+    assert "Join" not in plan and "MapInArrow" in plan
+
+
+def test_only_repeated_keys_of_lineitem_are_numbered_by_a_window(spark, small):
+    from pyspark.sql import Window
+
+    from arrank.sources.tables import PACKED
+
+    own = table(spark, small, "lineitem").withColumn("packed", F.expr(PACKED))
+    every = own.withColumn("line_id", F.col("packed") * 4 + F.row_number().over(Window.partitionBy("packed").orderBy("l_extendedprice", "l_shipdate", "l_quantity")) - 1)
+    ids = lambda df: sorted(tuple(r) for r in df.select("line_id", "l_extendedprice", "l_tax").collect())
+    keyed = lineitem_keyed(spark, small)
+    assert ids(keyed) == ids(every) and any(i % 4 for i, *_ in ids(keyed))
+    plan = keyed._jdf.queryExecution().toString().split("== Physical Plan ==")[1]
+    assert "LeftAnti" in plan and plan.count("Exchange hashpartitioning") == 1 and "LeftSemi" in plan
