@@ -429,3 +429,22 @@ def test_only_repeated_keys_of_lineitem_are_numbered_by_a_window(spark, small):
     assert ids(keyed) == ids(every) and any(i % 4 for i, *_ in ids(keyed))
     plan = keyed._jdf.queryExecution().toString().split("== Physical Plan ==")[1]
     assert "LeftAnti" in plan and plan.count("Exchange hashpartitioning") == 1 and "LeftSemi" in plan
+
+
+def test_deep_lists_are_kept_without_runs(spark, small):
+    rng = random.Random(5)
+    points, spec = make(spark, [(i, rng.randint(0, 900), rng.randint(0, 60)) for i in range(3000)])
+    built = index.build(points, spec, cap=150, crowd=300, runs=False)
+    rows = [(q, 1 + q * 5 % 7, 1 + q * 3 % 50, (150, 1, 40)[q % 3]) for q in range(9)] + [(90, 1, 0, 150), (91, 0, 1, 150), (92, 1, 10**9, 9), (93, 10**9, 1, 9)]
+    same(points, spec, spark.createDataFrame(rows, "query_id bigint, w1 bigint, w2 bigint, k int"), built)
+    assert {r.kind for r in built.parts.select("kind").distinct().collect()} == {"strip", "line", "limit"}
+    assert all(150 <= r.n_lines <= 300 for r in built.strip_rows()) and len(built.strip_rows()) > 1
+    with pytest.raises(ValueError, match="no runs"):
+        built.runs  # noqa: B018
+    # A cap above the crowd made strips that can never have few enough survivors, split 24 times over.
+    three, spec3 = fixture(spark, small, "orders_3d")
+    deep = pair_index(three, spec3, cap=index.CROWD + 200)
+    assert deep.indexes[0].options["crowd"] >= 2 * deep.cap and not deep.indexes[0].options["runs"]
+    assert len(deep.indexes[0].strip_rows()) <= 8
+    asked = queries(spark, spec3, 4, 5)
+    assert rows_of(threshold_topk(deep, asked)[0]) == rows_of(topk.scan_many(three, asked))
