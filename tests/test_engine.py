@@ -448,3 +448,19 @@ def test_deep_lists_are_kept_without_runs(spark, small):
     assert len(deep.indexes[0].strip_rows()) <= 8
     asked = queries(spark, spec3, 4, 5)
     assert rows_of(threshold_topk(deep, asked)[0]) == rows_of(topk.scan_many(three, asked))
+
+
+def test_faces_met_are_counted_without_the_plane(spark, small):
+    from fractions import Fraction as Fr
+
+    from arrank.operators import arrangement
+    from arrank.plans.registry import QUERIES
+
+    rng = random.Random(8)
+    lines = [(i, rng.randint(0, 6), rng.randint(0, 6)) for i in range(80)]
+    probes = [(1, 3, 3), (2, 0, 9), (3, 7, 50)]
+    lo, hi = (1, 12), (12, 1)
+    got = arrangement.faces_met(spark.createDataFrame(lines, "tuple_id bigint, a bigint, b bigint"), spark.createDataFrame(probes, "line_id bigint, a bigint, b bigint"), lo, hi)
+    points = {q: {Fr(b - pb, pa - a) for _, a, b in lines if a != pa and Fr(*lo) < Fr(b - pb, pa - a) < Fr(*hi)} for q, pa, pb in probes}
+    assert dict(got.collect()) == {q: len(x) + 1 for q, x in points.items() if x} and points[1]
+    assert "InPandas" not in QUERIES["zone_faces_supplier"](spark, small)._jdf.queryExecution().toString()
