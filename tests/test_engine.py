@@ -464,3 +464,19 @@ def test_faces_met_are_counted_without_the_plane(spark, small):
     points = {q: {Fr(b - pb, pa - a) for _, a, b in lines if a != pa and Fr(*lo) < Fr(b - pb, pa - a) < Fr(*hi)} for q, pa, pb in probes}
     assert dict(got.collect()) == {q: len(x) + 1 for q, x in points.items() if x} and points[1]
     assert "InPandas" not in QUERIES["zone_faces_supplier"](spark, small)._jdf.queryExecution().toString()
+
+
+def test_arrangement_sizes_are_counted_without_the_plane(spark, small):
+    from arrank.operators import arrangement
+    from arrank.plans.registry import QUERIES
+
+    rng = random.Random(9)
+    schema = "tuple_id bigint, a bigint, b bigint"
+    lines = spark.createDataFrame([(i, rng.randint(0, 1000), rng.randint(0, 1000)) for i in range(25)], schema)
+    assert arrangement.sizes(lines).collect() == arrangement.counts(arrangement.build(lines, (1, 2000), (2000, 1))).drop("strip_id").collect()
+    # Many lines through one point, which the plane refuses where their ids are evenly spaced.
+    many = [(i, rng.randint(0, 30), rng.randint(0, 30)) for i in range(2000)]
+    crossing = sum((b2 > b1 and a2 < a1) or (b2 < b1 and a2 > a1) for i, (_, a1, b1) in enumerate(many) for _, a2, b2 in many[:i])
+    assert tuple(arrangement.sizes(spark.createDataFrame(many, schema)).first())[:3] == arrangement.closed_form(2000, crossing)
+    assert tuple(arrangement.sizes(spark.createDataFrame([], schema)).first()) == (4, 4, 1, 9)
+    assert "FlatMapGroupsInPandas" not in QUERIES["arrangement_counts_supplier"](spark, small)._jdf.queryExecution().toString()
