@@ -480,3 +480,15 @@ def test_arrangement_sizes_are_counted_without_the_plane(spark, small):
     assert tuple(arrangement.sizes(spark.createDataFrame(many, schema)).first())[:3] == arrangement.closed_form(2000, crossing)
     assert tuple(arrangement.sizes(spark.createDataFrame([], schema)).first()) == (4, 4, 1, 9)
     assert "FlatMapGroupsInPandas" not in QUERIES["arrangement_counts_supplier"](spark, small)._jdf.queryExecution().toString()
+
+
+def test_insert_and_remove_hold_only_lines_that_can_matter(spark):
+    from arrank.operators import arrangement
+
+    rng = random.Random(10)
+    points, spec = make(spark, [(i, rng.randint(0, 400), rng.randint(0, 400)) for i in range(1500)] + [(2000 + i, 400, 390) for i in range(30)])
+    asked = queries(spark, spec, 16, 12)
+    lines = dual.to_lines(points, spec)
+    got = arrangement.insert_then_remove(lines, lines.where("tuple_id % 3 = 0").select("tuple_id"), asked, spec)
+    want = topk.scan_many(points.where("tuple_id % 3 <> 0"), asked)
+    assert sorted(map(tuple, got.collect())) == [r[:3] for r in rows_of(want)]
