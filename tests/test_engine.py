@@ -492,3 +492,19 @@ def test_insert_and_remove_hold_only_lines_that_can_matter(spark):
     got = arrangement.insert_then_remove(lines, lines.where("tuple_id % 3 = 0").select("tuple_id"), asked, spec)
     want = topk.scan_many(points.where("tuple_id % 3 <> 0"), asked)
     assert sorted(map(tuple, got.collect())) == [r[:3] for r in rows_of(want)]
+
+
+def test_dominators_are_counted_for_candidates_only(spark):
+    import numpy as np
+
+    rng = random.Random(12)
+    for m in (3, 30, 1000):
+        rows = [(i, rng.randint(0, m), rng.randint(0, m)) for i in range(400)]
+        n = [sum(y1 >= x1 and y2 >= x2 and (y1, y2) != (x1, x2) for _, y1, y2 in rows) for _, x1, x2 in rows]
+        assert skyband.dominators(*(np.array([r[c] for r in rows]) for c in (1, 2))).tolist() == n
+        got = skyband.dominated_counts(spark.createDataFrame(rows, SCHEMA).repartition(3), 7)
+        assert sorted(map(tuple, got.collect())) == sorted(r for r, d in zip(rows, n) if d < 7)
+    assert skyband.dominators(np.empty(0, np.int64), np.empty(0, np.int64)).tolist() == []
+    # Joined were all tuples with all.
+    many = skyband.dominated_counts(spark.range(30_000).selectExpr("id as tuple_id", "id % 1000 as x1", "id * 7 % 1009 as x2"), 7)
+    assert "LeftOuter, (((y1" not in many._jdf.queryExecution().toString() and many.count() < 500
