@@ -450,6 +450,36 @@ def test_deep_lists_are_kept_without_runs(spark, small):
     assert rows_of(threshold_topk(deep, asked)[0]) == rows_of(topk.scan_many(three, asked))
 
 
+def test_pairs_are_built_and_read_in_the_passes_of_one(spark, small):
+    jobs, windows = {}, {}
+    for name, d in (("vectors4", 4), ("vectors8", 8)):
+        points, spec = fixture(spark, small, name)
+        spark.sparkContext.setJobGroup(name, name)
+        deep = pair_index(points, spec, cap=20)
+        jobs[name] = len(spark.sparkContext.statusTracker().getJobIdsForGroup(name))
+        spark.sparkContext.setJobGroup("other", "other")
+        rows = [(0, *range(1, d + 1), 5), (1, *(1 if i % 2 else 0 for i in range(d)), 5), (2, *(0 if i % 2 else 1 for i in range(d)), 5)]
+        asked = spark.createDataFrame(rows, "query_id bigint, " + "".join(f"w{i + 1} bigint, " for i in range(d)) + "k int")
+        lists = deep.lists(asked, 12)
+        windows[name] = lists._jdf.queryExecution().optimizedPlan().toString().count("Window")
+        held = [tuple(r) for r in points.collect()]
+        want = {(w[0], p, n + 1, t, -v) for w in rows for p in range(d // 2) for n, (v, t) in enumerate(sorted((-w[1 + 2 * p] * r[1 + 2 * p] - w[2 + 2 * p] * r[2 + 2 * p], r[0]) for r in held)[:12])}
+        assert {tuple(r) for r in lists.collect()} == want
+    # Each pair had passes, plans and exchanges of its own, that the driver's memory grew with.
+    assert jobs["vectors4"] == jobs["vectors8"] > 0 and windows["vectors4"] == windows["vectors8"]
+
+
+def test_planes_are_split_together_as_each_alone(spark):
+    rng = random.Random(8)
+    lines = spark.createDataFrame([(i, *(rng.randint(0, m) for m in (900, 900, 60, 7))) for i in range(2000)], "tuple_id bigint, a0 bigint, b0 bigint, a1 bigint, b1 bigint").repartition(3)
+    specs = [RankSpec("tuple_id", (Attribute("x1", lo=0, hi=one), Attribute("x2", lo=0, hi=two))) for one, two in ((900, 900), (7, 60))]
+    frames, bits = [borders.equi_angle(s, 1) for s in specs], [borders.fraction_bits(s) for s in specs]
+    got = pruning.placed_all(lines, frames, 20, 60, bits)
+    alone = [pruning.placed(lines.selectExpr("tuple_id", f"a{p} a", f"b{p} b"), frames[p], 20, 60, bits[p]) for p in (0, 1)]
+    assert len(got[0][0]) > 2 and len(got[0][0]) != len(got[1][0])
+    assert [(s, n, sorted(map(tuple, best))) for s, n, best in got] == [(s, n, sorted(map(tuple, best))) for s, n, best in alone]
+
+
 def test_faces_met_are_counted_without_the_plane(spark, small):
     from fractions import Fraction as Fr
 
